@@ -2,7 +2,11 @@
 
 from __future__ import annotations
 
-from . import warc
+from . import packing, token_files, warc
 
-QUERIES = {"op3_warc": warc.op3_warc}
+QUERIES = {
+    "op3_warc": warc.op3_warc,
+    "op5_token_files": token_files.op5_token_files,
+    "op7_packing": packing.op7_packing,
+}
 ORACLES = {"op3_warc": warc.ORACLE}
