@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from . import packing, token_files, warc
+from . import packing, quality, speculative_bpe, token_files, toxicity, warc
 
 QUERIES = {
     "op3_warc": warc.op3_warc,
     "op5_token_files": token_files.op5_token_files,
+    "op6_quality": quality.op6_quality,
     "op7_packing": packing.op7_packing,
+    "op8_speculative_bpe": speculative_bpe.op8_speculative_bpe,
+    "op9_toxicity": toxicity.op9_toxicity,
 }
 ORACLES = {"op3_warc": warc.ORACLE}
