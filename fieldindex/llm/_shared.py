@@ -108,6 +108,18 @@ def gather(flat: np.ndarray, starts: np.ndarray, lengths: np.ndarray) -> np.ndar
     return flat[np.repeat(starts - before, lengths) + np.arange(total)]
 
 
+class NumberedWords(dict):
+    """Numbers words as they are first looked up, and notes them."""
+
+    def __init__(self):
+        self.new: list[bytes] = []
+
+    def __missing__(self, word: bytes) -> int:
+        self.new.append(word)
+        n = self[word] = len(self)
+        return n
+
+
 class GrowingRows:
     """Variable-length integer rows appended to one flat array."""
 

@@ -20,7 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from ._shared import GrowingRows, byte_texts, gather, slices, table
+from ._shared import GrowingRows, NumberedWords, byte_texts, gather, slices, table
 
 VOCABULARY = "byte_bpe_50k.json"
 MOST_WORDS = 800_000
@@ -175,8 +175,7 @@ class SpeculativeBpe:
         return np.frombuffer(b"".join(all_), np.uint8), np.cumsum(n) - n, n
 
     def restart(self) -> None:
-        self.index: dict[bytes, int] = {}
-        self.known: dict[bytes, int] = {}
+        self.index, self.known = NumberedWords(), {}
         self.rows, self.pool = GrowingRows(np.int32), GrowingRows(np.int32)
         self.exact_merges = 0
 
@@ -198,6 +197,7 @@ class SpeculativeBpe:
         return out
 
     def learn(self, words: list[bytes]) -> None:
+        """Append the rows of words, in their order."""
         pieces, counts = [], []
         for w in words:
             if w in self.merges.special:
@@ -221,7 +221,6 @@ class SpeculativeBpe:
             self.pool.extend(np.array([self.merges.special[b]], np.int32), np.array([1], np.int64))
         flat, lengths = self.pool.take(np.fromiter(map(self.known.__getitem__, pieces), np.int64, len(pieces)))
         total = np.bincount(np.repeat(np.arange(len(words)), counts), lengths, len(words)).astype(np.int64)
-        self.index.update(zip(words, range(self.rows.rows, self.rows.rows + len(words)), strict=True))
         self.rows.extend(flat, total)
 
     def cut(self, text: bytes) -> list[bytes]:
@@ -235,15 +234,12 @@ class SpeculativeBpe:
         """(ids of all texts one after the other, number of ids of each)."""
         split = [self.cut(t) for t in texts]
         words = list(chain.from_iterable(split))
-        try:
-            rows = np.fromiter(map(self.index.get, words), np.int64, len(words))
-        except TypeError:  # some aren't known
-            new = set(words).difference(self.index)
-            if len(self.index) + len(new) > self.most:
-                self.restart()
-                new = set(words)
-            self.learn(sorted(new))
-            rows = np.fromiter(map(self.index.__getitem__, words), np.int64, len(words))
+        if len(self.index) > self.most:
+            self.restart()
+        rows = np.fromiter(map(self.index.__getitem__, words), np.int64, len(words))
+        if self.index.new:
+            new, self.index.new = self.index.new, []
+            self.learn(new)
         flat, lengths = self.rows.take(rows)
         running = np.concatenate([[0], np.cumsum(lengths)])
         return flat, np.diff(running[np.concatenate([[0], np.cumsum([len(s) for s in split])])])
