@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-from . import packing, quality, speculative_bpe, token_files, toxicity, warc
+from . import conversations, packing, quality, simhash, speculative_bpe, token_files, toxicity, warc
 
 QUERIES = {
     "op3_warc": warc.op3_warc,
+    "op4_simhash": simhash.op4_simhash,
     "op5_token_files": token_files.op5_token_files,
     "op6_quality": quality.op6_quality,
     "op7_packing": packing.op7_packing,
     "op8_speculative_bpe": speculative_bpe.op8_speculative_bpe,
     "op9_toxicity": toxicity.op9_toxicity,
+    "op10_conversations": conversations.op10_conversations,
 }
-ORACLES = {"op3_warc": warc.ORACLE}
+ORACLES = {"op3_warc": warc.ORACLE, "op10_conversations": conversations.ORACLE}
