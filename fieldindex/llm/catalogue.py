@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from . import conversations, packing, quality, simhash, speculative_bpe, token_files, toxicity, warc
+from . import conversations, exact_topk, nn_descent, packing, quality, simhash, speculative_bpe, token_files, toxicity, warc
 
 QUERIES = {
+    "op1_exact_topk": exact_topk.op1_exact_topk,
+    "op2_nn_descent": nn_descent.op2_nn_descent,
     "op3_warc": warc.op3_warc,
     "op4_simhash": simhash.op4_simhash,
     "op5_token_files": token_files.op5_token_files,
@@ -14,4 +16,4 @@ QUERIES = {
     "op9_toxicity": toxicity.op9_toxicity,
     "op10_conversations": conversations.op10_conversations,
 }
-ORACLES = {"op3_warc": warc.ORACLE, "op10_conversations": conversations.ORACLE}
+ORACLES = {"op1_exact_topk": exact_topk.ORACLE, "op3_warc": warc.ORACLE, "op10_conversations": conversations.ORACLE}
