@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import corpus_pipeline
+
 from . import conversations, exact_topk, nn_descent, packing, quality, simhash, speculative_bpe, token_files, toxicity, warc
 
 QUERIES = {
@@ -15,5 +17,6 @@ QUERIES = {
     "op8_speculative_bpe": speculative_bpe.op8_speculative_bpe,
     "op9_toxicity": toxicity.op9_toxicity,
     "op10_conversations": conversations.op10_conversations,
+    "pipeline": corpus_pipeline.run,
 }
 ORACLES = {"op1_exact_topk": exact_topk.ORACLE, "op3_warc": warc.ORACLE, "op10_conversations": conversations.ORACLE}
