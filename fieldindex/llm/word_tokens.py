@@ -12,7 +12,7 @@ from itertools import chain
 
 import numpy as np
 
-from ._shared import GrowingRows
+from ._shared import GrowingRows, NumberedWords
 
 #: Vocabulary file within the folder of public tokenizers; id that ends a document.
 VOCABULARY, END_ID = "word_bpe_49k.json", 1
@@ -45,36 +45,38 @@ class WordTokens:
         self.restart()
 
     def restart(self) -> None:
-        self.index: dict[bytes, int] = {}
-        self.known: dict[str, int] = {}
+        self.index, self.known = NumberedWords(), {}
         self.rows, self.pool = GrowingRows(np.uint16), GrowingRows(np.uint16)
 
     def learn(self, words: list[bytes]) -> None:
+        """Append the rows of words, in their order."""
         text = b" ".join(words).decode("utf-8", "replace")
-        odd = []
-        if self.odd(text):
-            plain = []
-            for w in words:
-                (odd if self.odd(w.decode("utf-8", "replace")) else plain).append(w)
-            words, text = plain, b" ".join(plain).decode()
+        if not self.odd(text):
+            self.rows.extend(*self.plain(len(words), text))
+            return
+        odd = [self.odd(w.decode("utf-8", "replace")) is not None for w in words]
+        own = GrowingRows(np.uint16)
+        plain = [w for w, o in zip(words, odd, strict=True) if not o]
+        if plain:
+            own.extend(*self.plain(len(plain), b" ".join(plain).decode()))
+        found = [e.ids for e in self.library.encode_batch_fast([w.decode("utf-8", "replace") for w, o in zip(words, odd, strict=True) if o], add_special_tokens=False)]
+        own.extend(np.array(list(chain.from_iterable(found)), np.uint16), np.array([len(f) for f in found], np.int64))
+        place = np.empty(len(words), np.int64)
+        place[np.argsort(odd, kind="stable")] = np.arange(len(words))
+        self.rows.extend(*own.take(place))
+
+    def plain(self, count: int, text: str) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, lengths) of words joined by spaces, by their pieces."""
         pieces = self.pieces(text.lower())
         new = sorted(set(pieces).difference(self.known))
         spelt = [p if p.isascii() else p.encode().decode("latin-1").translate(self.shown) for p in new]
         found = [[t.id for t in self.model.tokenize(p)] if p != " " else [] for p in spelt]
         self.known.update(zip(new, range(self.pool.rows, self.pool.rows + len(new)), strict=True))
         self.pool.extend(np.array(list(chain.from_iterable(found)), np.uint16), np.array([len(f) for f in found], np.int64))
-        if words:
-            rows = np.fromiter(map(self.known.__getitem__, pieces), np.int64, len(pieces))
-            flat, lengths = self.pool.take(rows)
-            word_of = np.cumsum(rows == self.known[" "]) if len(words) > 1 else np.zeros(len(rows), np.int64)
-            self.keep(words, flat, np.bincount(word_of, lengths, len(words)).astype(np.int64))
-        if odd:
-            found = [e.ids for e in self.library.encode_batch_fast([w.decode("utf-8", "replace") for w in odd], add_special_tokens=False)]
-            self.keep(odd, np.array([x for f in found for x in f], np.uint16), np.array([len(f) for f in found], np.int64))
-
-    def keep(self, words: list[bytes], flat: np.ndarray, lengths: np.ndarray) -> None:
-        self.index.update(zip(words, range(self.rows.rows, self.rows.rows + len(words)), strict=True))
-        self.rows.extend(flat, lengths)
+        rows = np.fromiter(map(self.known.__getitem__, pieces), np.int64, len(pieces))
+        flat, lengths = self.pool.take(rows)
+        word_of = np.cumsum(rows == self.known[" "]) if count > 1 else np.zeros(len(rows), np.int64)
+        return flat, np.bincount(word_of, lengths, count).astype(np.int64)
 
     def encode(self, texts: list[bytes], end_id: int | None = END_ID) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts one after the other, number of ids of each)."""
@@ -83,17 +85,19 @@ class WordTokens:
         else:  # an own word, which no text can hold, stands for the end
             split = [[*t.split(), END] for t in texts]
         words = list(chain.from_iterable(split))
-        try:
-            rows = np.fromiter(map(self.index.get, words), np.int64, len(words))
-        except TypeError:  # some aren't known
-            new = set(words).difference(self.index)
-            if len(self.index) + len(new) > self.most:
-                self.restart()  # then the table holds this slice's words, whatever their number
-                new = set(words)
-            if END in new:
-                self.keep([END], np.array([end_id], np.uint16), np.array([1], np.int64))
-            self.learn(sorted(new - {END}))
-            rows = np.fromiter(map(self.index.__getitem__, words), np.int64, len(words))
+        if len(self.index) > self.most:
+            self.restart()
+        rows = np.fromiter(map(self.index.__getitem__, words), np.int64, len(words))
+        if self.index.new:
+            new, self.index.new = self.index.new, []
+            if END in new:  # the rows are appended in the order of the words' numbers
+                i = new.index(END)
+                if i:
+                    self.learn(new[:i])
+                self.rows.extend(np.array([end_id], np.uint16), np.array([1], np.int64))
+                new = new[i + 1:]
+            if new:
+                self.learn(new)
         flat, lengths = self.rows.take(rows)
         ends = np.cumsum([len(s) for s in split])
         running = np.concatenate([[0], np.cumsum(lengths)])
