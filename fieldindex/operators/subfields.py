@@ -62,11 +62,11 @@ def curve_runs(cells: DataFrame, model: CostModel | None = None, mode: str = "ex
     a block passes through the driver. block: runs end at block borders."""
     model = model or printed()
     blocks = written(_blocks(cells, block_bits), "blocks") if mode == "exact" else _blocks(cells, block_bits)
-    carries: dict[int, tuple[int, int, int] | None] = {}
+    carries: dict[int, tuple[int, int, int]] = {}
     if mode == "exact":
         carries = _settled(blocks, model)
     spark = cells.sparkSession
-    sent = spark.createDataFrame([(b, *c) for b, c in carries.items() if c] or [], "block long, c_lo string, c_hi string, c_si string") if not carries else spark.createDataFrame([(b, *map(str, c)) for b, c in carries.items() if c], "block long, c_lo string, c_hi string, c_si string")
+    sent = spark.createDataFrame([(b, *map(str, c)) for b, c in carries.items()], "block long, c_lo string, c_hi string, c_si string")
 
     def run(t: pa.Table) -> pa.Table:
         rank, lo, hi = _in_order(t)
@@ -78,7 +78,7 @@ def curve_runs(cells: DataFrame, model: CostModel | None = None, mode: str = "ex
     return assign(cells, starts, block_bits)
 
 
-def _settled(blocks: DataFrame, model: CostModel) -> dict[int, tuple[int, int, int] | None]:
+def _settled(blocks: DataFrame, model: CostModel) -> dict[int, tuple[int, int, int]]:
     """The open run that each block receives from the one before it."""
     out = "block long, first long, a string, b string, si string, met boolean"
 
