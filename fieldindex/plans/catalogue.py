@@ -1,10 +1,662 @@
-"""Named queries of the engine with their DuckDB oracles."""
+"""Named queries of the engine, one for each method, variant, baseline, measure and workload, with the
+DuckDB queries that say the same independently."""
 
 from __future__ import annotations
 
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from .. import model
+from ..functions import curves, interp
+from ..operators import itree, mesh, order, query, regions, subfields
+from ..sources import fields
+from ..sources.tables import table, written
+from . import measures, workload
+from . import oracles as o
+
 QUERIES: dict = {}
-ORACLES: dict = {}
+ORACLES: dict[str, str] = {}
+BITS, FAN_RUNS, FAN_CELLS = 6, 128, 170
+
+
+def _query(name: str, oracle: str | None = None):
+    def put(f):
+        QUERIES[name] = f
+        if oracle is not None:
+            ORACLES[name] = oracle
+        return f
+
+    return put
+
+
+# -- shared steps ---------------------------------------------------------------------------------------
+
+
+def terrain_cells(spark, d, k: int = BITS, blur: int = 4) -> DataFrame:
+    return mesh.grid_cells(fields.ship_terrain(spark, d, k, blur))
+
+
+def terrain_ranked(spark, d, curve: str = "hilbert", k: int = BITS, blur: int = 4) -> DataFrame:
+    return written(order.along_curve(terrain_cells(spark, d, k, blur), k, curve), "ranked")
+
+
+def terrain_runs(spark, d, m: model.CostModel | None = None, curve: str = "hilbert", **how) -> tuple[DataFrame, DataFrame]:
+    """(cells with run_id, runs)."""
+    named = written(subfields.curve_runs(terrain_ranked(spark, d, curve), m, **how), "named")
+    return named, subfields.summarise(named, m)
+
+
+def bounds(cells: DataFrame) -> tuple[int, int]:
+    return tuple(cells.agg(F.min("w_min"), F.max("w_max")).first())
+
+
+def sweep_queries(spark, cells: DataFrame, pm: int, n: int = 40) -> DataFrame:
+    return workload.value_queries(spark, *bounds(cells), pm, n)
+
+
+def corners(cells: DataFrame, *more) -> DataFrame:
+    return cells.select("cell_id", *[F.element_at("verts", i + 1)["w"].alias(f"w{i}") for i in range(4)], "w_min", "w_max", *more)
+
+
+def rounded(df: DataFrame, *names: str) -> DataFrame:
+    for n in names:
+        df = df.withColumn(n, F.round(n, 6))
+    return df
+
+
+RUN_COLUMNS = ["run_id", "w_min", "w_max", "ptr_start", "ptr_end", "n_cells", "si"]
+TERRAIN = [o.terrain(), o.cells()]
+RANKED = [*TERRAIN, o.hilbert(BITS), o.ranked()]
+RUNS = [*RANKED, o.greedy(), o.runs()]
+
+
+# -- from samples to cells ------------------------------------------------------------------------------
+
+
+@_query("cells_ship_terrain", o.with_(*TERRAIN, then="SELECT cell_id, w0, w1, w2, w3, w_min, w_max FROM c"))
+def cells_ship_terrain(spark, d):
+    return corners(terrain_cells(spark, d))
+
+
+@_query("cells_ship_terrain_stride2", o.with_(o.terrain(), "u AS (SELECT x // 2 AS x, y // 2 AS y, w FROM v WHERE x % 2 = 0 AND y % 2 = 0)", o.cells("u"), then="SELECT cell_id, w0, w1, w2, w3, w_min, w_max FROM c"))
+def cells_stride(spark, d):
+    return corners(mesh.grid_cells(fields.ship_terrain(spark, d), stride=2))
+
+
+@_query("cells_qty_plane", o.with_(o.PLANE, o.cells(), then="SELECT cell_id, w0, w1, w2, w3, w_min, w_max FROM c"))
+def cells_qty_plane(spark, d):
+    return corners(mesh.grid_cells(fields.qty_plane(spark, d)))
+
+
+@_query("cells_event_tin", o.with_(o.event_triangles(40), then="SELECT cell_id, x0, y0, w0, x1, y1, w1, x2, y2, w2, w_min, w_max, ix, iy FROM c"))
+def cells_event_tin(spark, d):
+    t = fields.event_tin(spark, d, 40)
+    return t.select("cell_id", *[F.element_at("verts", i + 1)[f].alias(f"{f}{i}") for i in range(3) for f in "xyw"], "w_min", "w_max", "ix", "iy")
+
+
+@_query("cells_given_triangles", o.with_(o.PLANE, """q AS (SELECT a.x AS x, a.y AS y FROM v a JOIN v b ON b.x = a.x + 1 AND b.y = a.y + 1)""", then="SELECT (y * 1000 + x) AS cell_id, x + y AS w_min, x + y + 2 AS w_max, x + x + 1 + x + 1 AS ix, y + y + y + 1 AS iy FROM q"))
+def cells_given_triangles(spark, d):
+    v = fields.qty_plane(spark, d).withColumn("vid", F.col("y") * 1000 + F.col("x"))
+    t = v.select(F.col("vid").alias("tid"), F.col("vid").alias("v0"), (F.col("vid") + 1).alias("v1"), (F.col("vid") + 1001).alias("v2"))
+    return mesh.tin_cells(v, t).select("cell_id", "w_min", "w_max", "ix", "iy")
+
+
+@_query("cells_volume", o.with_("""lb AS (SELECT max(l_partkey) AS p, max(l_suppkey) AS s FROM lineitem),
+  g AS (SELECT (date_diff('day', DATE '1995-01-01', CAST(l_shipdate AS DATE)) * 8) // 2600 AS x, (l_partkey * 8) // (p + 1) AS y, (l_suppkey * 8) // (s + 1) AS z,
+    CAST(sum(CAST(round(l_quantity * 100) AS BIGINT)) AS BIGINT) // count(*) AS w FROM lineitem, lb GROUP BY 1, 2, 3)""",
+  then="SELECT (iz * 1024 + iy) * 1024 + ix AS cell_id, w_min, w_max FROM (SELECT x - dx AS ix, y - dy AS iy, z - dz AS iz, min(w) AS w_min, max(w) AS w_max, count(*) AS n FROM g, (VALUES (0), (1)) a(dx), (VALUES (0), (1)) b(dy), (VALUES (0), (1)) e(dz) GROUP BY 1, 2, 3) WHERE n = 8"))
+def cells_volume(spark, d):
+    return mesh.voxel_cells(fields.ship_volume(spark, d)).select("cell_id", "w_min", "w_max")
+
+
+@_query("profile_pages", "SELECT cell_id, x2, w1, w2, least(w1, w2) AS w_min, greatest(w1, w2) AS w_max FROM (SELECT page_id AS cell_id, lead(page_id) OVER (ORDER BY page_id) AS x2, length(html) AS w1, lead(length(html)) OVER (ORDER BY page_id) AS w2 FROM pages) WHERE x2 IS NOT NULL")
+def profile_pages(spark, d):
+    return mesh.segment_cells(fields.page_profile(spark, d), block=64).select("cell_id", "x2", "w1", "w2", "w_min", "w_max")
+
+
+for _name, _make, _vertices in (
+    ("nation_steps", fields.nation_steps, o.keyed("nation", "n_nationkey", 5, "n_regionkey")),
+    ("negative_values_customer", fields.acct_signed, o.keyed("customer", "c_custkey", 32, "round(c_acctbal * 100)")),
+    ("retail_ramp", fields.retail_ramp, o.keyed("part", "p_partkey", 32, "round(p_retailprice * 100)")),
+    ("supplier_small", fields.supplier_small, o.keyed("supplier", "s_suppkey", 10, "round(s_acctbal * 100)")),
+    ("doc_lengths", fields.doc_lengths, o.keyed("documents", "doc_id", 25, "n_chars")),
+    ("ragged_conversations", fields.conv_ragged, "v AS (SELECT conv_id AS x, turn AS y, length(text) AS w FROM conversations)"),
+    ("nodata_labels", fields.doc_quality_nodata, o.keyed("(SELECT doc_id, quality FROM documents LEFT JOIN labels USING (doc_id))", "doc_id", 25, "quality")),
+):
+    _query(_name, o.with_(_vertices, o.cells(), then="SELECT cell_id, w0, w1, w2, w3, w_min, w_max FROM c"))(lambda spark, d, f=_make: corners(mesh.grid_cells(f(spark, d))))
+
+
+# -- linear orders --------------------------------------------------------------------------------------
+
+
+@_query("hilbert_keys", o.with_(*TERRAIN, o.hilbert(BITS), then="SELECT cell_id, hkey FROM h"))
+def hilbert_keys(spark, d):
+    return terrain_cells(spark, d).select("cell_id", curves.hilbert2d(F.col("ix"), F.col("iy"), BITS).alias("hkey"))
+
+
+@_query("hilbert_nd_keys", o.with_(*TERRAIN, o.hilbert(BITS), then="SELECT cell_id, hkey FROM h"))
+def hilbert_nd_keys(spark, d):
+    return terrain_cells(spark, d).select("cell_id", curves.hilbert_nd([F.col("ix"), F.col("iy")], BITS).alias("hkey"))
+
+
+@_query("hilbert_inverse", "SELECT i AS hkey, true AS same FROM range(4096) t(i)")
+def hilbert_inverse(spark, d):
+    p = curves.hilbert2d_inverse(F.col("id"), BITS)
+    return spark.range(4096).select(F.col("id").alias("hkey"), p.alias("p")).select("hkey", (curves.hilbert2d(F.col("p.x"), F.col("p.y"), BITS) == F.col("hkey")).alias("same"))
+
+
+for _curve, _key in (("zorder", o.zkey(BITS)), ("gray", o.gray(BITS, "z")), ("rowmajor", f"iy * {1 << BITS} + ix"), ("snake", f"iy * {1 << BITS} + CASE WHEN iy % 2 = 0 THEN ix ELSE {(1 << BITS) - 1} - ix END")):
+    _query(f"{_curve}_keys", o.with_(*TERRAIN, f"z AS (SELECT *, {o.zkey(BITS)} AS z FROM c)", then=f"SELECT cell_id, CAST({_key} AS BIGINT) AS hkey FROM z"))(
+        lambda spark, d, c=_curve: terrain_cells(spark, d).select("cell_id", curves.planar(c, F.col("ix"), F.col("iy"), BITS).cast("long").alias("hkey")))
+
+
+@_query("ranks", o.with_(*RANKED, then="SELECT cell_id, hkey, rank FROM r"))
+def ranks(spark, d):
+    return terrain_ranked(spark, d).select("cell_id", "hkey", "rank")
+
+
+@_query("embedding_curve3d")
+def embedding_curve3d(spark, d):
+    e = table(spark, d, "embeddings").select("vec_id", *[F.round((F.element_at("embedding", i) + 1) * 511.5).cast("long").alias(f"e{i}") for i in (1, 2, 3)], F.round(F.element_at("embedding", 4) * 1000).cast("long").alias("w"))
+    return order.positions(e.withColumn("hkey", curves.hilbert_nd([F.col("e1"), F.col("e2"), F.col("e3")], 10)), ["hkey", "vec_id"]).select("vec_id", "hkey", "rank", "w")
+
+
+# -- cost rule and runs ---------------------------------------------------------------------------------
+
+WORKED = [(20, 30), (21, 30), (25, 35), (28, 40), (38, 50)]
+
+
+@_query("runs_worked_example", "SELECT * FROM (VALUES (0, 3, 20, 40, 45), (4, 4, 38, 50, 13)) t(ptr_start, ptr_end, w_min, w_max, si)")
+def runs_worked_example(spark, d):
+    c = spark.createDataFrame([(i, i, a, b) for i, (a, b) in enumerate(WORKED)], "cell_id long, rank long, w_min long, w_max long")
+    m = model.worked_example()
+    return subfields.summarise(subfields.curve_runs(c, m), m).select("ptr_start", "ptr_end", "w_min", "w_max", "si")
+
+
+@_query("cost_trace", o.with_(*RUNS, then="""SELECT rank, run_id, min(w_min) OVER w AS lo, max(w_max) OVER w AS hi, CAST(sum((w_max - w_min) * 2 + 2) OVER w AS BIGINT) AS si,
+  (max(w_max) OVER w - min(w_min) OVER w) * 2 + 3 AS p FROM g WINDOW w AS (PARTITION BY run_id ORDER BY rank)"""))
+def cost_trace(spark, d):
+    named, _ = terrain_runs(spark, d)
+    m = model.printed()
+    line = F.expr  # noqa: F841
+    from pyspark.sql import Window as W
+
+    w = W.partitionBy("run_id").orderBy("rank").rowsBetween(W.unboundedPreceding, 0)
+    lo, hi = F.min("w_min").over(w), F.max("w_max").over(w)
+    return named.select("rank", "run_id", lo.alias("lo"), hi.alias("hi"), F.sum(m.size(F.col("w_min"), F.col("w_max"))).over(w).alias("si"), m.probability(lo, hi).alias("p"))
+
+
+@_query("runs_printed", o.with_(*RUNS, then="SELECT * FROM s"))
+def runs_printed(spark, d):
+    return terrain_runs(spark, d)[1].select(RUN_COLUMNS)
+
+
+@_query("runs_stitched", ORACLES["runs_printed"])
+def runs_stitched(spark, d):
+    """The exact runs from small blocks: many carries are repaired."""
+    return terrain_runs(spark, d, block_bits=5)[1].select(RUN_COLUMNS)
+
+
+for _curve, _key in (("zorder", o.zkey(BITS)), ("gray", o.gray(BITS, o.zkey(BITS))), ("rowmajor", f"iy * {1 << BITS} + ix")):
+    _query(f"runs_{_curve}", o.with_(*TERRAIN, o.keyed_by(o.zkey(BITS), "c", "h1") if _curve == "gray" else o.keyed_by(_key), *(["h AS (SELECT * REPLACE (CAST(" + o.gray(BITS, "hkey") + " AS BIGINT) AS hkey) FROM h1)"] if _curve == "gray" else []), o.ranked(), o.greedy(), o.runs(), then="SELECT * FROM s"))(
+        lambda spark, d, c=_curve: terrain_runs(spark, d, curve=c)[1].select(RUN_COLUMNS))
+
+
+@_query("runs_block", o.with_(*RANKED, o.greedy(block="rank >> 8"), o.runs(), then="SELECT * FROM s"))
+def runs_block(spark, d):
+    return terrain_runs(spark, d, mode="block", block_bits=8)[1].select(RUN_COLUMNS)
+
+
+@_query("runs_sql", ORACLES["runs_block"])
+def runs_sql(spark, d):
+    return subfields.summarise(subfields.sql_runs(terrain_ranked(spark, d), block_bits=8)).select(RUN_COLUMNS)
+
+
+_R = "(SELECT max(w_max) - min(w_min) FROM r)"
+
+
+@_query("runs_normalised", o.with_(*RANKED, f"k AS (SELECT {_R} AS rg)", "r2 AS (SELECT r.*, rg FROM r, k)", o.greedy(2, "(2 * (SELECT rg FROM k))", "(SELECT rg FROM k)"), o.runs(size=f"(w_max - w_min) * 2 + 2 * {_R}"), then="SELECT * FROM s"))
+def runs_normalised(spark, d):
+    ranked = terrain_ranked(spark, d)
+    lo, hi = bounds(ranked)
+    m = model.normalised(hi - lo)
+    return subfields.summarise(subfields.curve_runs(ranked, m), m).select(RUN_COLUMNS)
+
+
+@_query("runs_workload", o.with_(*RANKED, f"k AS (SELECT {_R} AS rg)", o.greedy(1000, 1, "(50 * (SELECT rg FROM k))"), o.runs(size="(w_max - w_min) * 1000 + 1"), then="SELECT * FROM s"))
+def runs_workload(spark, d):
+    ranked = terrain_ranked(spark, d)
+    lo, hi = bounds(ranked)
+    m = model.workload(hi - lo, 50)
+    return subfields.summarise(subfields.curve_runs(ranked, m), m).select(RUN_COLUMNS)
+
+
+@_query("runs_threshold", o.with_(*RANKED, """f AS (SELECT unnest(list_reduce(list({'r': rank, 'a': w_min, 'b': w_max} ORDER BY rank), lambda s, c:
+  CASE WHEN s.n > 0 AND greatest(s.b, c.b) - least(s.a, c.a) < 600000 THEN {'n': s.n, 'a': least(s.a, c.a), 'b': greatest(s.b, c.b), 'starts': s.starts}
+  ELSE {'n': s.n + 1, 'a': c.a, 'b': c.b, 'starts': list_append(s.starts, c.r)} END, {'n': CAST(0 AS BIGINT), 'a': CAST(0 AS BIGINT), 'b': CAST(0 AS BIGINT), 'starts': CAST([] AS BIGINT[])}).starts) AS start FROM r),
+  g AS (SELECT r.*, max(CASE WHEN start IS NOT NULL THEN rank END) OVER (ORDER BY rank) AS run_id FROM r LEFT JOIN f ON rank = start)""", o.runs(), then="SELECT * FROM s"))
+def runs_threshold(spark, d):
+    return subfields.summarise(subfields.threshold_runs(terrain_ranked(spark, d), 600_000)).select(RUN_COLUMNS)
+
+
+@_query("runs_fixed", o.with_(*RANKED, "g AS (SELECT *, rank // 16 * 16 AS run_id FROM r)", o.runs(), then="SELECT * FROM s"))
+def runs_fixed(spark, d):
+    return subfields.summarise(subfields.fixed_runs(terrain_ranked(spark, d), 16)).select(RUN_COLUMNS)
+
+
+@_query("runs_singletons_and_whole", o.with_(*RANKED, then="SELECT 'single' AS kind, count(*) AS runs, min(w_min) AS w_min, max(w_max) AS w_max FROM r UNION ALL SELECT 'whole', 1, min(w_min), max(w_max) FROM r"))
+def runs_ends(spark, d):
+    ranked = terrain_ranked(spark, d)
+    of = lambda kind, named: subfields.summarise(named).agg(F.lit(kind).alias("kind"), F.count("*").alias("runs"), F.min("w_min").alias("w_min"), F.max("w_max").alias("w_max"))
+    return of("single", subfields.singletons(ranked)).unionByName(of("whole", subfields.whole(ranked)))
+
+
+@_query("runs_adjacent", o.with_(*RUNS, """j AS (SELECT *, coalesce(abs(ix - lag(ix) OVER w) + abs(iy - lag(iy) OVER w) <> 1, true) AS cut FROM g WINDOW w AS (PARTITION BY run_id ORDER BY rank)),
+  k AS (SELECT * REPLACE (max(CASE WHEN cut THEN rank END) OVER (ORDER BY rank) AS run_id) FROM j)""", o.runs("k", "s2"), then="SELECT * FROM s2"))
+def runs_adjacent(spark, d):
+    return subfields.summarise(subfields.adjacent_only(terrain_runs(spark, d)[0])).select(RUN_COLUMNS)
+
+
+@_query("runs_extras", o.with_(*RUNS, then="SELECT run_id, round(avg((w_min + w_max) / 2.0), 6) AS w_avg, CAST(sum(w_max - w_min) AS BIGINT) AS w_sum, count(*) AS w_count FROM g GROUP BY run_id"))
+def runs_extras(spark, d):
+    return rounded(subfields.summarise(terrain_runs(spark, d)[0], extra=("avg", "sum", "count")).select("run_id", "w_avg", "w_sum", "w_count"), "w_avg")
+
+
+@_query("run_map", o.with_(*RUNS, then="SELECT ix, iy, run_id FROM g"))
+def run_map(spark, d):
+    return terrain_runs(spark, d)[0].select("ix", "iy", "run_id")
+
+
+@_query("super_runs", o.with_(*RUNS, """f AS (SELECT unnest(list_reduce(list({'r': ptr_start, 'a': w_min, 'b': w_max, 'z': si} ORDER BY ptr_start), lambda s, c:
+  CASE WHEN s.n > 0 AND CAST((s.b - s.a) * 2 + 3 AS HUGEINT) * (s.si + c.z) > CAST((greatest(s.b, c.b) - least(s.a, c.a)) * 2 + 3 AS HUGEINT) * s.si
+  THEN {'n': s.n, 'a': least(s.a, c.a), 'b': greatest(s.b, c.b), 'si': s.si + c.z, 'starts': s.starts}
+  ELSE {'n': s.n + 1, 'a': c.a, 'b': c.b, 'si': c.z, 'starts': list_append(s.starts, c.r)} END,
+  {'n': CAST(0 AS BIGINT), 'a': CAST(0 AS BIGINT), 'b': CAST(0 AS BIGINT), 'si': CAST(0 AS BIGINT), 'starts': CAST([] AS BIGINT[])}).starts) AS start FROM s)""",
+  then="SELECT run_id, max(CASE WHEN start IS NOT NULL THEN ptr_start END) OVER (ORDER BY ptr_start) AS super_id FROM s LEFT JOIN f ON ptr_start = start"))
+def super_runs(spark, d):
+    return subfields.super_runs(terrain_runs(spark, d)[1]).select("run_id", "super_id")
+
+
+def _quad_oracle(limit: int, bits: int) -> str:
+    hulls = " UNION ALL ".join(f"SELECT {l} AS level, ix >> {l} AS qx, iy >> {l} AS qy, min(w_min) AS w_min, max(w_max) AS w_max, count(*) AS n_cells FROM c GROUP BY 2, 3" for l in range(bits + 1))
+    return o.with_(*TERRAIN, f"hu AS ({hulls})", then=f"""SELECT level, qx, qy, w_min, w_max, n_cells FROM hu a WHERE (w_max - w_min < {limit} OR level = 0)
+      AND NOT EXISTS (SELECT 1 FROM hu b WHERE b.level > a.level AND b.qx = a.qx >> (b.level - a.level) AND b.qy = a.qy >> (b.level - a.level) AND b.w_max - b.w_min < {limit})""")
+
+
+@_query("quad_split", _quad_oracle(600_000, BITS))
+def quad_split(spark, d):
+    return subfields.quad_split(terrain_cells(spark, d), 600_000, BITS)
+
+
+# -- index structures -----------------------------------------------------------------------------------
+
+RUN_TREE = o.tree("(SELECT run_id AS entry_id, w_min, w_max FROM s)", FAN_RUNS)
+SMALL_RUN_TREE = o.tree("(SELECT run_id AS entry_id, w_min, w_max FROM s)", 8)
+
+
+def run_entries(runs: DataFrame) -> DataFrame:
+    return runs.withColumn("entry_id", F.col("run_id"))
+
+
+def cell_entries(cells: DataFrame) -> DataFrame:
+    return cells.select(F.col("cell_id").alias("entry_id"), "w_min", "w_max", F.col("rank").alias("ptr_start"), F.col("rank").alias("ptr_end"))
+
+
+@_query("tree_nodes_runs", o.with_(*RUNS, RUN_TREE, then="SELECT * FROM n"))
+def tree_nodes_runs(spark, d):
+    return itree.pack(run_entries(terrain_runs(spark, d)[1]), FAN_RUNS)[1]
+
+
+@_query("tree_nodes_deep", o.with_(*RUNS, SMALL_RUN_TREE, then="SELECT * FROM n"))
+def tree_nodes_deep(spark, d):
+    return itree.pack(run_entries(terrain_runs(spark, d)[1]), 8)[1]
+
+
+@_query("tree_nodes_cells", o.with_(*RANKED, o.tree("(SELECT cell_id AS entry_id, w_min, w_max FROM r)", FAN_CELLS), then="SELECT * FROM n"))
+def tree_nodes_cells(spark, d):
+    return itree.pack(cell_entries(terrain_ranked(spark, d)), FAN_CELLS)[1]
+
+
+@_query("tree_visits", o.with_(*RUNS, SMALL_RUN_TREE, o.queries(40, 40), then="SELECT qid, level, count(*) AS n FROM q JOIN n ON w_min <= hi AND w_max >= lo GROUP BY qid, level"))
+def tree_visits(spark, d):
+    named, runs = terrain_runs(spark, d)
+    placed, nodes = itree.pack(run_entries(runs), 8)
+    return itree.search(placed, nodes, sweep_queries(spark, named, 40), 8)[1]
+
+
+@_query("index_size", o.with_(*RUNS, RUN_TREE, o.tree("(SELECT cell_id AS entry_id, w_min, w_max FROM r)", FAN_CELLS, "m"),
+  then="SELECT 'curve_runs' AS method, (SELECT count(*) FROM s) AS entries, (SELECT count(*) FROM s) * 32 AS bytes, count(*) AS nodes, max(level) + 1 AS levels FROM n UNION ALL SELECT 'cell_index', (SELECT count(*) FROM r), (SELECT count(*) FROM r) * 24, count(*), max(level) + 1 FROM m"))
+def index_size(spark, d):
+    named, runs = terrain_runs(spark, d)
+    a = measures.index_size(*itree.pack(run_entries(runs), FAN_RUNS)).withColumn("method", F.lit("curve_runs"))
+    b = measures.index_size(*itree.pack(cell_entries(named), FAN_CELLS), entry_bytes=measures.CELL_ENTRY).withColumn("method", F.lit("cell_index"))
+    return a.unionByName(b)
+
+
+# -- value queries --------------------------------------------------------------------------------------
+
+BAND = 60
+
+
+def _answer_oracle(pm: int, n: int = 40) -> str:
+    return o.with_(*TERRAIN, o.queries(pm, n), then=f"SELECT qid, count(*) AS cells, round(sum({o.area()}), 6) AS area FROM q JOIN c ON w_min <= hi AND w_max >= lo GROUP BY qid")
+
+
+def totals(answers: DataFrame) -> DataFrame:
+    return rounded(answers.groupBy("qid").agg(F.count("*").alias("cells"), F.sum("area").alias("area")), "area")
+
+
+@_query("scan_answer", _answer_oracle(BAND))
+def scan_answer(spark, d):
+    cells = terrain_cells(spark, d)
+    return totals(query.estimate(query.full_scan(cells, sweep_queries(spark, cells, BAND))))
+
+
+@_query("cellindex_answer", _answer_oracle(BAND))
+def cellindex_answer(spark, d):
+    ranked = terrain_ranked(spark, d)
+    return totals(query.estimate(query.by_cells(ranked, sweep_queries(spark, ranked, BAND))))
+
+
+@_query("runindex_answer", _answer_oracle(BAND))
+def runindex_answer(spark, d):
+    named, runs = terrain_runs(spark, d)
+    return totals(query.estimate(query.by_runs(named, runs, sweep_queries(spark, named, BAND))))
+
+
+@_query("value_bins_join", _answer_oracle(BAND))
+def value_bins_answer(spark, d):
+    named, runs = terrain_runs(spark, d)
+    return totals(query.estimate(query.by_value_bins(named, runs, sweep_queries(spark, named, BAND))))
+
+
+def flagship(spark, d):
+    named, runs = terrain_runs(spark, d)
+    return totals(query.estimate(query.by_runs(named, runs, sweep_queries(spark, named, BAND))))
+
+
+def _single(lo: str, hi: str) -> str:
+    return o.with_(*TERRAIN, "b AS (SELECT min(w_min) AS a, max(w_max) - min(w_min) AS r FROM c)", f"q AS (SELECT {lo} AS lo, {hi} AS hi FROM b)", then=f"SELECT cell_id, round({o.area('coalesce(lo, -1e30)', 'coalesce(hi, 1e30)')}, 6) AS area FROM c, q WHERE w_min <= coalesce(hi, w_min) AND w_max >= coalesce(lo, w_max)")
+
+
+def _ask(spark, d, share_lo, share_hi, method):
+    named, runs = terrain_runs(spark, d)
+    lo, hi = bounds(named)
+    at = lambda pm: None if pm is None else lo + (hi - lo) * pm // 1000
+    return rounded(query.value_query(named, runs, at(share_lo), at(share_hi), method).select("cell_id", "area"), "area")
+
+
+for _name, _lo, _hi, _method in (("above_query", 600, None, "curve_runs"), ("below_query", None, 400, "cell_index"), ("band_zone_map", 450, 550, "zone_map"), ("band_auto", 480, 500, "auto"), ("band_scan", 450, 550, "full_scan")):
+    _sql_end = lambda pm: "NULL" if pm is None else f"a + r * {pm} // 1000"
+    _query(_name, _single(_sql_end(_lo), _sql_end(_hi)))(lambda spark, d, a=_lo, b=_hi, m=_method: _ask(spark, d, a, b, m))
+
+
+def _corner_structs(names: tuple[str, str, str]) -> tuple[str, str, str]:
+    at = {"w0": ("ix", "iy"), "w1": ("ix + 1", "iy"), "w2": ("ix + 1", "iy + 1"), "w3": ("ix", "iy + 1")}
+    return tuple(f"{{'w': CAST({n} AS DOUBLE), 'x': CAST({at[n][0]} AS DOUBLE), 'y': CAST({at[n][1]} AS DOUBLE)}}" for n in names)
+
+
+@_query("exact_query", o.with_(*TERRAIN, o.queries(0, 20), then=f"SELECT qid, count(*) AS cells, round(sum({o.isoline('CAST(lo AS DOUBLE)', _corner_structs(('w0', 'w1', 'w2')))} + {o.isoline('CAST(lo AS DOUBLE)', _corner_structs(('w0', 'w2', 'w3')))}), 6) AS iso_len FROM q JOIN c ON w_min <= hi AND w_max >= lo GROUP BY qid"))
+def exact_query(spark, d):
+    named, runs = terrain_runs(spark, d)
+    got = query.estimate(query.by_runs(named, runs, sweep_queries(spark, named, 0, 20)))
+    return rounded(got.groupBy("qid").agg(F.count("*").alias("cells"), F.sum("iso_len").alias("iso_len")), "iso_len")
+
+
+@_query("two_field_query", o.with_(o.terrain(), o.cells("v", "c1"), "dummy AS (SELECT 1)", *[p.replace("t0 ", "s0 ").replace("FROM t", "FROM s").replace("v AS", "u AS") if False else p for p in ()],
+  "lim AS (SELECT min(w_min) AS a, max(w_max) - min(w_min) AS r FROM c1)", then=f"SELECT cell_id, round({o.area('a + r * 400 // 1000', 'a + r * 600 // 1000')}, 6) AS price_share FROM c1, lim WHERE w_min <= a + r * 600 // 1000 AND w_max >= a + r * 400 // 1000 AND ({o.area('a + r * 400 // 1000', 'a + r * 600 // 1000')}) > 0 AND ix % 2 = 0"))
+def two_field_query(spark, d):
+    """Price band and a checkerboard field on one mesh."""
+    price = terrain_cells(spark, d)
+    lo, hi = bounds(price)
+    even = mesh.with_interval(price.select("cell_id", "ix", "iy", F.transform("verts", lambda v: F.struct(v["x"], v["y"], (F.col("ix") % 2).alias("w"))).alias("verts")))
+    got = query.multi_value_query({"price": price, "even": even}, {"price": (lo + (hi - lo) * 400 // 1000, lo + (hi - lo) * 600 // 1000), "even": (0, 0)})
+    return rounded(got.select("cell_id", "price_share"), "price_share")
+
+
+@_query("two_field_fishing", o.with_(
+    o.terrain(), o.cells("v", "c1"), o.terrain(measure="l_quantity").replace("t0", "s0").replace("t1", "s1").replace("t2", "s2").replace("t3", "s3").replace("t4", "s4").replace("box", "box2").replace("v AS", "u AS"), o.cells("u", "c2"),
+    "l1 AS (SELECT min(w_min) AS a, max(w_max) - min(w_min) AS r FROM c1)", "l2 AS (SELECT min(w_min) AS a, max(w_max) - min(w_min) AS r FROM c2)",
+    f"a1 AS (SELECT cell_id, {o.area('a + r * 400 // 1000', 'a + r * 600 // 1000')} AS s FROM c1, l1)", f"a2 AS (SELECT cell_id, {o.area('a + r * 400 // 1000', 'a + r * 600 // 1000')} AS s FROM c2, l2)",
+    then="SELECT cell_id, round(a1.s, 6) AS price_share, round(a2.s, 6) AS quantity_share FROM a1 JOIN a2 USING (cell_id) WHERE a1.s > 0 AND a2.s > 0"))
+def two_field_fishing(spark, d):
+    both = {"price": terrain_cells(spark, d), "quantity": mesh.grid_cells(fields.ship_terrain_qty(spark, d))}
+    bands = {}
+    for k, c in both.items():
+        lo, hi = bounds(c)
+        bands[k] = (lo + (hi - lo) * 400 // 1000, lo + (hi - lo) * 600 // 1000)
+    return rounded(query.multi_value_query(both, bands).select("cell_id", "price_share", "quantity_share"), "price_share", "quantity_share")
+
+
+@_query("batch_counts", o.with_(*TERRAIN, *[o.queries(pm, 200, name=f"q{i}", first=200 * i) for i, pm in enumerate(workload.SWEEP)], then="SELECT qid, qinterval_pm, count(*) AS candidates FROM (" + " UNION ALL ".join(f"SELECT * FROM q{i}" for i in range(len(workload.SWEEP))) + ") JOIN c ON w_min <= hi AND w_max >= lo GROUP BY 1, 2"))
+def batch_counts(spark, d):
+    named, runs = terrain_runs(spark, d)
+    q = workload.sweep(spark, *bounds(named))
+    return query.by_runs(named, runs, q).groupBy("qid", "qinterval_pm").agg(F.count("*").alias("candidates"))
+
+
+@_query("query_workload", o.with_(*TERRAIN, o.queries(20, 200), then="SELECT qid, qinterval_pm, lo, hi FROM q"))
+def query_workload(spark, d):
+    return sweep_queries(spark, terrain_cells(spark, d), 20, 200)
+
+
+@_query("area_split4", o.with_(*TERRAIN, "lim AS (SELECT min(w_min) AS a, max(w_max) - min(w_min) AS r FROM c)", "m AS (SELECT *, (CAST(w0 AS DOUBLE) + w1 + w2 + w3) / 4 AS wc, a + r * 45 // 100 AS lo, a + r * 55 // 100 AS hi FROM c, lim)",
+  then="SELECT cell_id, round(" + " + ".join(o.triangle((f"w{i}", f"w{(i + 1) % 4}", "wc"), "lo", "hi", "0.25") for i in range(4)) + ", 6) AS area FROM m WHERE w_min <= hi AND w_max >= lo"))
+def area_split4(spark, d):
+    cells = terrain_cells(spark, d)
+    lo, hi = bounds(cells)
+    a, b = lo + (hi - lo) * 45 // 100, lo + (hi - lo) * 55 // 100
+    return rounded(query.zone_map(cells, a, b).select("cell_id", interp.area_in_band(*workload.literal(a, b), "split4").alias("area")), "area")
+
+
+@_query("area_bilinear")
+def area_bilinear(spark, d):
+    cells = terrain_cells(spark, d)
+    lo, hi = bounds(cells)
+    a, b = lo + (hi - lo) * 45 // 100, lo + (hi - lo) * 55 // 100
+    return rounded(query.zone_map(cells, a, b).select("cell_id", interp.area_in_band(*workload.literal(a, b), "bilinear").alias("area")), "area")
+
+
+@_query("region_polygons")
+def region_polygons(spark, d):
+    """Corners and text of the band's part of each triangle of the events."""
+    tin = fields.event_tin(spark, d, 40)
+    lo, hi = bounds(tin)
+    a, b = lo + (hi - lo) * 2 // 5, lo + (hi - lo) * 3 // 5
+    cut = query.zone_map(tin, a, b).select("cell_id", interp.clip_triangle(F.col("verts"), *workload.literal(a, b)).alias("poly"))
+    return cut.select("cell_id", F.size("poly").alias("corners"), regions.wkt().alias("wkt"))
+
+
+@_query("tin_band", o.with_(o.event_triangles(40), "lim AS (SELECT min(w_min) AS a, max(w_max) - min(w_min) AS r FROM c)", "m AS (SELECT *, a + r * 2 // 5 AS lo, a + r * 3 // 5 AS hi FROM c, lim)",
+  then="SELECT cell_id, round(" + o.triangle(("w0", "w1", "w2"), "lo", "hi", "(abs((x1 - x0) * (y2 - y0) - (x2 - x0) * (y1 - y0)) / 2.0)") + ", 3) AS area FROM m WHERE w_min <= hi AND w_max >= lo"))
+def tin_band(spark, d):
+    tin = fields.event_tin(spark, d, 40)
+    lo, hi = bounds(tin)
+    a, b = lo + (hi - lo) * 2 // 5, lo + (hi - lo) * 3 // 5
+    return query.zone_map(tin, a, b).select("cell_id", F.round(interp.area_in_band(*workload.literal(a, b)), 3).alias("area"))
+
+
+@_query("tin_runs_answer", o.with_(o.event_triangles(40), o.queries(BAND, 20), then="SELECT qid, count(*) AS cells FROM q JOIN c ON w_min <= hi AND w_max >= lo GROUP BY qid"))
+def tin_runs_answer(spark, d):
+    tin = fields.event_tin(spark, d, 40)
+    side = lambda c: curves.quantise(F.col(c), 0, 3 * 65536 - 1, 12)
+    named = written(subfields.curve_runs(order.along_curve(tin, 12, "hilbert", side("ix"), side("iy"))), "tin")
+    return query.by_runs(named, subfields.summarise(named), sweep_queries(spark, named, BAND, 20)).groupBy("qid").agg(F.count("*").alias("cells"))
+
+
+def _points(step: float):
+    return lambda spark: spark.range(400).select(F.col("id").alias("pid"), ((F.col("id") * 37 % 600) / 10.0).alias("x"), ((F.col("id") * 53 % 610) / 10.0).alias("y"))
+
+
+@_query("position_query_grid", o.with_(*TERRAIN, "p AS (SELECT i AS pid, (i * 37 % 600) / 10.0 AS px, (i * 53 % 610) / 10.0 AS py FROM range(400) t(i))",
+  "m AS (SELECT pid, cell_id, px - ix AS u, py - iy AS t, w0, w1, w2, w3 FROM p JOIN c ON px BETWEEN ix AND ix + 1 AND py BETWEEN iy AND iy + 1)",
+  then="SELECT pid, round(max_by(CASE WHEN t <= u THEN w0 + u * (w1 - w0) + t * (w2 - w1) ELSE w0 + u * (w2 - w3) + t * (w3 - w0) END, cell_id), 4) AS value FROM m GROUP BY pid"))
+def position_query_grid(spark, d):
+    return query.value_at_points(terrain_cells(spark, d), _points(0.1)(spark)).select("pid", F.round("value", 4).alias("value"))
+
+
+@_query("position_query_bilinear", ORACLES["position_query_grid"].replace("CASE WHEN t <= u THEN w0 + u * (w1 - w0) + t * (w2 - w1) ELSE w0 + u * (w2 - w3) + t * (w3 - w0) END", "w0 * (1 - u) * (1 - t) + w1 * u * (1 - t) + w2 * u * t + w3 * (1 - u) * t"))
+def position_query_bilinear(spark, d):
+    return query.value_at_points(terrain_cells(spark, d), _points(0.1)(spark), "bilinear").select("pid", F.round("value", 4).alias("value"))
+
+
+_SIDE = "((x{b} - x{a}) * (py - y{a}) - (px - x{a}) * (y{b} - y{a}))"
+_S = [_SIDE.format(a=a, b=b) for a, b in ((0, 1), (1, 2), (2, 0))]
+
+
+@_query("position_query_tin", o.with_(o.event_triangles(40), "p AS (SELECT i AS pid, (i * 7919 % 60000) + 2000 AS px, (i * 104729 % 60000) + 2000 AS py FROM range(300) t(i))",
+  then=f"SELECT pid, min(cell_id) AS cell_id FROM p JOIN c ON (({_S[0]} >= 0 AND {_S[1]} >= 0 AND {_S[2]} >= 0) OR ({_S[0]} <= 0 AND {_S[1]} <= 0 AND {_S[2]} <= 0)) GROUP BY pid"))
+def position_query_tin(spark, d):
+    p = spark.range(300).select(F.col("id").alias("pid"), (F.col("id") * 7919 % 60000 + 2000).alias("x"), (F.col("id") * 104729 % 60000 + 2000).alias("y"))
+    return query.value_in_triangles(fields.event_tin(spark, d, 40), p, 4096).select("pid", "cell_id")
+
+
+@_query("approx_bounds", o.with_(*RUNS, "lim AS (SELECT min(w_min) AS a, max(w_max) - min(w_min) AS r FROM s)", then="SELECT run_id, n_cells, w_min >= a + r * 4 // 10 AND w_max <= a + r * 6 // 10 AS sure FROM s, lim WHERE w_min <= a + r * 6 // 10 AND w_max >= a + r * 4 // 10"))
+def approx_bounds(spark, d):
+    _, runs = terrain_runs(spark, d)
+    lo, hi = bounds(runs)
+    return query.approx_regions(runs, lo + (hi - lo) * 4 // 10, lo + (hi - lo) * 6 // 10)
+
+
+_REGION = [*TERRAIN, "lim AS (SELECT min(w_min) AS a, max(w_max) - min(w_min) AS r FROM c)", "an AS (SELECT cell_id, ix, iy, w_min, w_max FROM c, lim WHERE w_max >= a + r * 60 // 100)",
+           f"re(cell_id, region_id) AS (SELECT cell_id, cell_id FROM an UNION SELECT an.cell_id, re.region_id FROM re JOIN an ON an.cell_id IN (re.cell_id + 1, re.cell_id - 1, re.cell_id + {o.ROW}, re.cell_id - {o.ROW}))",
+           "lb AS (SELECT cell_id, min(region_id) AS region_id FROM re GROUP BY cell_id)"]
+
+
+def _regions(spark, d):
+    cells = terrain_cells(spark, d)
+    lo, hi = bounds(cells)
+    a = lo + (hi - lo) * 60 // 100
+    answers = written(query.zone_map(cells, a, None).select(F.lit(0).alias("qid"), "cell_id", interp.area_in_band(*workload.literal(a, None)).alias("area")), "answers")
+    return cells, answers, regions.dissolve(answers, regions.lattice_links(answers))
+
+
+@_query("region_components", o.with_(*_REGION, then="SELECT cell_id, region_id FROM lb"))
+def region_components(spark, d):
+    return _regions(spark, d)[2].select("cell_id", "region_id")
+
+
+@_query("region_summary", o.with_(*_REGION, then="SELECT region_id, count(*) AS cells, min(ix) AS x_min, max(ix) AS x_max, min(iy) AS y_min, max(iy) AS y_max FROM lb JOIN an USING (cell_id) GROUP BY region_id"))
+def region_summary(spark, d):
+    cells, answers, labelled = _regions(spark, d)
+    return regions.summary(labelled, answers, cells).select("region_id", "cells", "x_min", "x_max", "y_min", "y_max")
+
+
+# -- measures -------------------------------------------------------------------------------------------
+
+
+@_query("selectivity", o.with_(*TERRAIN, o.queries(BAND, 40), then="SELECT qid, count(*) AS answer_cells, count(*) * 1000000 // (SELECT count(*) FROM c) AS sel_cells_ppm FROM q JOIN c ON w_min <= hi AND w_max >= lo GROUP BY qid"))
+def selectivity(spark, d):
+    cells = terrain_cells(spark, d)
+    return measures.selectivity(query.full_scan(cells, sweep_queries(spark, cells, BAND)), cells)
+
+
+def _pages_oracle(pm: int = 20, n: int = 40) -> str:
+    trees = [RUN_TREE, o.tree("(SELECT cell_id AS entry_id, w_min, w_max FROM r)", FAN_CELLS, "m")]
+    visit = lambda t: f"(SELECT qid, count(*) AS node_pages FROM q JOIN {t} ON w_min <= hi AND w_max >= lo GROUP BY qid)"
+    meets = "w_min <= hi AND w_max >= lo"
+    return o.with_(*RUNS, *trees, o.queries(pm, n, "r"), then=f"""
+      SELECT 'curve_runs' AS method, qid, node_pages + pages AS pages FROM {visit('n')} JOIN (SELECT qid, count(DISTINCT g.rank // 64) AS pages FROM q JOIN s ON {meets} JOIN g USING (run_id) GROUP BY qid) USING (qid)
+      UNION ALL SELECT 'curve_runs_unbuffered', qid, node_pages + pages FROM {visit('n')} JOIN (SELECT qid, CAST(sum(ptr_end // 64 - ptr_start // 64 + 1) AS BIGINT) AS pages FROM q JOIN s ON {meets} GROUP BY qid) USING (qid)
+      UNION ALL SELECT 'cell_index', qid, node_pages + pages FROM {visit('m')} JOIN (SELECT qid, count(DISTINCT rank // 64) AS pages FROM q JOIN r ON {meets} GROUP BY qid) USING (qid)
+      UNION ALL SELECT 'cell_index_unbuffered', qid, node_pages + pages FROM {visit('m')} JOIN (SELECT qid, count(*) AS pages FROM q JOIN r ON {meets} GROUP BY qid) USING (qid)
+      UNION ALL SELECT 'full_scan', qid, (SELECT (count(*) + 63) // 64 FROM r) FROM q""")
+
+
+def page_table(spark, named: DataFrame, runs: DataFrame, queries: DataFrame) -> DataFrame:
+    """M4 of the methods: method, qid, pages; queries that touch nothing but the root have no data pages."""
+    placed, nodes = (written(x, "tree") for x in itree.pack(run_entries(runs), FAN_RUNS))
+    hits, visits = itree.search(placed, nodes, queries, FAN_RUNS)
+    hits = written(hits, "hits")
+    span = hits.select("qid", F.col("entry_id").alias("run_id")).join(named.select("run_id", "rank"), "run_id")
+    entries, tree = (written(x, "tree") for x in itree.pack(cell_entries(named), FAN_CELLS))
+    cell_hits, cell_visits = itree.search(entries, tree, queries, FAN_CELLS)
+    single = written(cell_hits.select("qid", F.col("ptr_start").alias("rank")), "hits")
+    unbuffered = visits.groupBy("qid").agg(F.sum("n").alias("k")).join(measures.run_pages(hits), "qid").select("qid", (F.col("k") + F.col("data_pages")).alias("pages"))
+    out = [("curve_runs", measures.pages(span, visits)), ("curve_runs_unbuffered", unbuffered), ("cell_index", measures.pages(single, cell_visits)), ("cell_index_unbuffered", measures.pages(single, cell_visits, buffered=False)),
+           ("full_scan", queries.select("qid", F.lit((named.count() + 63) // 64).cast("long").alias("pages")))]
+    total = None
+    for name, t in out:
+        t = t.select(F.lit(name).alias("method"), "qid", "pages")
+        total = t if total is None else total.unionByName(t)
+    return total
+
+
+@_query("pages_by_method", _pages_oracle())
+def pages_by_method(spark, d):
+    named, runs = terrain_runs(spark, d)
+    return page_table(spark, named, runs, sweep_queries(spark, named, 20))
+
+
+@_query("candidates", o.with_(*TERRAIN, o.queries(BAND, 40), then=f"SELECT qid, count(*) AS candidates, count(*) - count(*) FILTER (WHERE {o.area()} > 0) AS false_candidates FROM q JOIN c ON w_min <= hi AND w_max >= lo GROUP BY qid"))
+def candidates(spark, d):
+    cells = terrain_cells(spark, d)
+    got = query.full_scan(cells, sweep_queries(spark, cells, BAND))
+    return measures.precision(got, query.estimate(got))
+
+
+@_query("missed_cells", "SELECT CAST(0 AS INTEGER) AS qid, CAST(0 AS BIGINT) AS cell_id WHERE false")
+def missed_cells(spark, d):
+    named, runs = terrain_runs(spark, d)
+    q = sweep_queries(spark, named, BAND)
+    return measures.missed(query.full_scan(named, q), query.by_runs(named, runs, q))
+
+
+@_query("interval_stats", o.with_(*RUNS, then="SELECT 'cells' AS what, count(*) AS n, min((w_max - w_min) * 2 + 2) AS smallest, max((w_max - w_min) * 2 + 2) AS largest, CAST(sum((w_max - w_min) * 2 + 2) AS BIGINT) AS total FROM r UNION ALL SELECT 'runs', count(*), min((w_max - w_min) * 2 + 2), max((w_max - w_min) * 2 + 2), CAST(sum((w_max - w_min) * 2 + 2) AS BIGINT) FROM s"))
+def interval_stats(spark, d):
+    named, runs = terrain_runs(spark, d)
+    return measures.interval_sizes(named).withColumn("what", F.lit("cells")).unionByName(measures.interval_sizes(runs).withColumn("what", F.lit("runs")))
+
+
+@_query("run_costs", o.with_(*RUNS, then="SELECT run_id, (w_max - w_min) * 2 + 3 AS p, round(((w_max - w_min) * 2 + 3) / CAST(si AS DOUBLE), 6) AS cost FROM s"))
+def run_costs(spark, d):
+    return rounded(measures.run_costs(terrain_runs(spark, d)[1]).select("run_id", "p", "cost"), "cost")
+
+
+@_query("run_lengths", o.with_(*RUNS, then="SELECT count(*) AS runs, CAST(sum(n_cells) AS BIGINT) AS cells, max(n_cells) AS longest FROM s"))
+def run_lengths(spark, d):
+    return measures.run_lengths(terrain_runs(spark, d)[1])
+
+
+@_query("predicted_hits", o.with_(*RUNS, o.queries(BAND, 40, "r"), then="SELECT round((SELECT sum(least(1.0, (w_max - w_min + l) / CAST(r + l AS DOUBLE))) FROM s, qb), 6) AS predicted, round((SELECT count(*) FROM q JOIN s ON w_min <= hi AND w_max >= lo) / 40.0, 6) AS measured"))
+def predicted_hits(spark, d):
+    named, runs = terrain_runs(spark, d)
+    lo, hi = bounds(named)
+    return rounded(measures.predicted_hits(runs, sweep_queries(spark, named, BAND), hi - lo, (hi - lo) * BAND // 1000), "predicted", "measured")
+
+
+@_query("curve_clusters", o.with_(*RANKED, "bx AS (SELECT CAST(i AS INTEGER) AS bid, (i * 17) % 50 AS x0, (i * 17) % 50 + 7 AS x1, (i * 29) % 50 AS y0, (i * 29) % 50 + 7 AS y1 FROM range(60) t(i))",
+  "ga AS (SELECT bid, rank - lag(rank) OVER (PARTITION BY bid ORDER BY rank) AS gap FROM bx JOIN r ON ix BETWEEN x0 AND x1 AND iy BETWEEN y0 AND y1)", then="SELECT bid, CAST(sum(CASE WHEN gap = 1 THEN 0 ELSE 1 END) AS BIGINT) AS clusters FROM ga GROUP BY bid"))
+def curve_clusters(spark, d):
+    i = F.col("id")
+    boxes = spark.range(60).select(i.cast("int").alias("bid"), (i * 17 % 50).alias("x0"), (i * 17 % 50 + 7).alias("x1"), (i * 29 % 50).alias("y0"), (i * 29 % 50 + 7).alias("y1"))
+    return measures.curve_clusters(terrain_ranked(spark, d), boxes)
+
+
+@_query("method_cube", o.with_(_pages_oracle()[len("WITH RECURSIVE "):].rsplit("\n      SELECT 'curve_runs' AS method", 1)[0].rstrip(), "pt AS (SELECT 'curve_runs' AS method" + _pages_oracle().rsplit("\n      SELECT 'curve_runs' AS method", 1)[1] + ")", then="SELECT method, qid // 10 AS part, CAST(sum(pages) AS BIGINT) AS pages, count(*) AS queries FROM pt GROUP BY CUBE (method, qid // 10)"))
+def method_cube(spark, d):
+    return pages_by_method(spark, d).withColumn("part", F.call_function("div", F.col("qid"), F.lit(10)).cast("int")).cube("method", "part").agg(F.sum("pages").alias("pages"), F.count("*").alias("queries"))
+
+
+# -- generated fields -----------------------------------------------------------------------------------
+
+
+def fractal_cells(spark, d, roughness: float, k: int = 5) -> DataFrame:
+    return mesh.grid_cells(fields.fractal(spark, k, roughness, fields.order_noise(spark, d)))
+
+
+for _h in (0.2, 0.8):
+    _query(f"fractal_h0{int(_h * 10)}", o.with_(o.fractal(5, _h), o.cells(), then="SELECT cell_id, w0, w1, w2, w3, w_min, w_max FROM c"))(lambda spark, d, h=_h: corners(fractal_cells(spark, d, h)))
+
+
+@_query("fractal_interval_sizes", "WITH " + ", ".join(f"z{i} AS ({o.with_(o.fractal(5, h), o.cells(), then=f'SELECT {int(h * 10)} AS h10, CAST(sum(w_max - w_min) AS BIGINT) AS total FROM c')})" for i, h in enumerate((0.2, 0.8))) + " SELECT * FROM z0 UNION ALL SELECT * FROM z1")
+def fractal_interval_sizes(spark, d):
+    one = lambda h: fractal_cells(spark, d, h).agg(F.lit(int(h * 10)).alias("h10"), F.sum(F.col("w_max") - F.col("w_min")).alias("total"))
+    return one(0.2).unionByName(one(0.8))
 
 
-def flagship(spark, sf_dir):
-    return spark.read.parquet(f"{sf_dir}/region.parquet")
+@_query("monotone_query", o.with_(o.PLANE, o.cells(), o.queries(BAND, 40), then=f"SELECT qid, count(*) AS cells, round(sum({o.area()}), 6) AS area FROM q JOIN c ON w_min <= hi AND w_max >= lo GROUP BY qid"))
+def monotone_query(spark, d):
+    ranked = written(order.along_curve(mesh.grid_cells(fields.qty_plane(spark, d)), BITS), "ranked")
+    named = written(subfields.curve_runs(ranked), "named")
+    return totals(query.estimate(query.by_runs(named, subfields.summarise(named), sweep_queries(spark, named, BAND))))
