@@ -106,15 +106,59 @@ def isoline_ends(tri: list[Column], t: Column) -> tuple[Column, Column]:
 
 
 def isoline_length(t: Column) -> Column:
-    """E5: length of the line of value t in a cell (split2)."""
+    """E5: length of the line of value t in a cell (split2). The area under t grows by length over slope,
+    so the length is the slope times the derivative of E4."""
+    t = t.cast("double")
 
     def of(tri):
-        p, q = isoline_ends(tri, t)
-        return F.coalesce(F.sqrt((p["x"] - q["x"]) * (p["x"] - q["x"]) + (p["y"] - q["y"]) * (p["y"] - q["y"])), F.lit(0.0))
+        a, b, c = _values(tri)
+        (x0, y0, w0), (x1, y1, w1), (x2, y2, w2) = [[v[f].cast("double") for f in ("x", "y", "w")] for v in tri]
+        gx, gy = (w1 - w0) * (y2 - y0) - (w2 - w0) * (y1 - y0), (w2 - w0) * (x1 - x0) - (w1 - w0) * (x2 - x0)
+        rise = F.when((t <= b) & (b > a), (t - a) / F.nullif((b - a) * (c - a), F.lit(0.0))).otherwise((c - t) / F.nullif((c - a) * (c - b), F.lit(0.0)))
+        return F.when((t >= a) & (t <= c) & (a < c), F.sqrt(gx * gx + gy * gy) * rise).otherwise(0.0)
 
     return F.when(F.size("verts") == 3, of([_corner(i) for i in range(3)])).otherwise(reduce(lambda p, q: p + q, map(of, split())))
 
 
+def with_parts(df, lo: Column, hi: Column, kind: str = "split2", area: str = "area", line: str | None = None):
+    """df with the area of each cell in [lo, hi] and, if asked for, the length of the line of value lo: the
+    same as area_in_band and isoline_length, in steps that keep generated code small. Sorted corner values
+    are a projection of their own, which is not inlined again."""
+    if kind == "bilinear":
+        return df.withColumn(area, bilinear_band(lo, hi))
+    keep = df.columns
+    flat_ = [F.get("verts", F.lit(i))[f].cast("double").alias(f"_{f}{i}") for i in range(4) for f in "xyw"]
+    out = df.select("*", lo.cast("double").alias("_lo"), hi.cast("double").alias("_hi"), *flat_)
+    corner = lambda i: {f: F.col(f"_{f}{i}") for f in "xyw"}
+    tris = [(0, 1, 2), (0, 2, 3)]
+    if kind == "split4":
+        out = out.select("*", *[(reduce(lambda p, q: p + q, [F.col(f"_{f}{i}") for i in range(4)]) / 4).alias(f"_{f}4") for f in "xyw"])
+        tris = [(0, 1, 4), (1, 2, 4), (2, 3, 4), (3, 0, 4)]
+    stage = []
+    for n, t in enumerate(tris):
+        tri = [corner(i) for i in t]
+        stage += [c.alias(f"_{k}{n}") for k, c in zip("abc", _values(tri), strict=True)] + [triangle_area(tri).alias(f"_s{n}")]  # null if a corner is
+        if line:
+            (x0, y0, w0), (x1, y1, w1), (x2, y2, w2) = [[v[f] for f in ("x", "y", "w")] for v in tri]
+            gx, gy = (w1 - w0) * (y2 - y0) - (w2 - w0) * (y1 - y0), (w2 - w0) * (x1 - x0) - (w1 - w0) * (x2 - x0)
+            stage.append(F.sqrt(gx * gx + gy * gy).alias(f"_g{n}"))
+    out = out.select("*", *stage)
+    low, high = F.col("_lo"), F.col("_hi")
+    shares, lines = [], []
+    for n in range(len(tris)):
+        p, q, r = (F.col(f"_{k}{n}") for k in "abc")
+        flat = F.when((low.isNull() | (p >= low)) & (high.isNull() | (p <= high)), 1.0).otherwise(0.0)
+        top = F.when(high.isNull(), 1.0).otherwise(share_below(p, q, r, high))
+        under = F.when(low.isNull(), 0.0).otherwise(share_below(p, q, r, low))
+        shares.append(F.coalesce(F.col(f"_s{n}") * F.when(p == r, flat).otherwise(F.greatest(top - under, F.lit(0.0))), F.lit(0.0)).alias(f"_p{n}"))
+        if line:
+            rise = F.when((low <= q) & (q > p), (low - p) / F.nullif((q - p) * (r - p), F.lit(0.0))).otherwise((r - low) / F.nullif((r - p) * (r - q), F.lit(0.0)))
+            lines.append(F.coalesce(F.when((low >= p) & (low <= r) & (p < r), F.col(f"_g{n}") * rise), F.lit(0.0)).alias(f"_l{n}"))
+    out = out.select("*", *shares, *lines)
+    total = lambda k: reduce(lambda x, y: x + y, [F.col(f"_{k}{n}") for n in range(len(tris))])
+    return out.select(*keep, total("p").alias(area), *([F.when(low == high, total("l")).otherwise(0.0).alias(line)] if line else []))
+
+
 def triangle_value(tri: list[Column], x: Column, y: Column) -> Column:
     """D8, linear: value at a point by its barycentric weights."""
     (x0, y0, w0), (x1, y1, w1), (x2, y2, w2) = [[v[f].cast("double") for f in ("x", "y", "w")] for v in tri]

@@ -5,7 +5,7 @@ All methods end in the same estimation: the exact part of each candidate cell.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
@@ -18,9 +18,8 @@ METHODS = ("curve_runs", "cell_index", "full_scan", "value_bins", "zone_map")
 def estimate(candidates: DataFrame, kind: str = "split2") -> DataFrame:
     """Candidates (cells with qid, lo, hi) to answers qid, cell_id, area, iso_len; exact queries (lo = hi)
     have lines, others areas. Cells without any part go."""
-    area = interp.area_in_band(F.col("lo"), F.col("hi"), kind)
-    line = F.when(F.col("lo") == F.col("hi"), interp.isoline_length(F.col("lo"))).otherwise(0.0)
-    return candidates.select("qid", "cell_id", area.alias("area"), line.alias("iso_len"))
+    asked = candidates.select("qid", "cell_id", "verts", "lo", "hi")
+    return interp.with_parts(asked, F.col("lo"), F.col("hi"), kind, "area", None if kind == "bilinear" else "iso_len").drop("verts", "lo", "hi")
 
 
 def full_scan(cells: DataFrame, queries: DataFrame) -> DataFrame:
@@ -128,9 +127,9 @@ def multi_value_query(fields: dict[str, DataFrame], bands: dict[str, tuple[int |
     cell in the band, and their smallest, an upper bound of the common part."""
     out, shares = None, []
     for name, cells in fields.items():
-        lo, hi = bands[name]
-        share = (interp.area_in_band(F.lit(lo).cast("long"), F.lit(hi).cast("long")) / interp.cell_area()).alias(f"{name}_share")
-        own = zone_map(cells, lo, hi).select("cell_id", share).where(F.col(f"{name}_share") > 0)
+        lo, hi = (F.lit(v).cast("long") for v in bands[name])
+        own = interp.with_parts(zone_map(cells, *bands[name]).select("cell_id", "verts"), lo, hi, area="_in")
+        own = own.select("cell_id", (F.col("_in") / interp.cell_area()).alias(f"{name}_share")).where(F.col(f"{name}_share") > 0)
         shares.append(f"{name}_share")
         out = own if out is None else out.join(own, "cell_id")
     return out.withColumn("share", F.least(*shares) if len(shares) > 1 else F.col(shares[0]))
@@ -163,7 +162,3 @@ def approx_regions(runs: DataFrame, lo: int, hi: int) -> DataFrame:
     """Q7: from run intervals alone: run_id, n_cells, sure (all its values lie in the band)."""
     sure = (F.col("w_min") >= lo) & (F.col("w_max") <= hi)
     return zone_map(runs, lo, hi).select("run_id", "n_cells", sure.alias("sure"))
-
-
-def as_literal(c: int | None) -> Column:
-    return F.lit(c).cast("long")

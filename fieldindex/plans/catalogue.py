@@ -11,6 +11,7 @@ from ..functions import curves, interp
 from ..operators import itree, mesh, order, query, regions, subfields
 from ..sources import fields
 from ..sources.tables import table, written
+from ..streaming import stream
 from . import measures, workload
 from . import oracles as o
 
@@ -178,7 +179,6 @@ def runs_worked_example(spark, d):
 def cost_trace(spark, d):
     named, _ = terrain_runs(spark, d)
     m = model.printed()
-    line = F.expr  # noqa: F841
     from pyspark.sql import Window as W
 
     w = W.partitionBy("run_id").orderBy("rank").rowsBetween(W.unboundedPreceding, 0)
@@ -215,7 +215,7 @@ def runs_sql(spark, d):
 _R = "(SELECT max(w_max) - min(w_min) FROM r)"
 
 
-@_query("runs_normalised", o.with_(*RANKED, f"k AS (SELECT {_R} AS rg)", "r2 AS (SELECT r.*, rg FROM r, k)", o.greedy(2, "(2 * (SELECT rg FROM k))", "(SELECT rg FROM k)"), o.runs(size=f"(w_max - w_min) * 2 + 2 * {_R}"), then="SELECT * FROM s"))
+@_query("runs_normalised", o.with_(*RANKED, f"rk AS (SELECT r.*, {_R} AS rg FROM r)", o.greedy(2, "2 * c.k", "c.k", source="rk", carried="rg"), o.runs(size="(w_max - w_min) * 2 + 2 * rg"), then="SELECT * FROM s"))
 def runs_normalised(spark, d):
     ranked = terrain_ranked(spark, d)
     lo, hi = bounds(ranked)
@@ -223,7 +223,7 @@ def runs_normalised(spark, d):
     return subfields.summarise(subfields.curve_runs(ranked, m), m).select(RUN_COLUMNS)
 
 
-@_query("runs_workload", o.with_(*RANKED, f"k AS (SELECT {_R} AS rg)", o.greedy(1000, 1, "(50 * (SELECT rg FROM k))"), o.runs(size="(w_max - w_min) * 1000 + 1"), then="SELECT * FROM s"))
+@_query("runs_workload", o.with_(*RANKED, f"rk AS (SELECT r.*, {_R} AS rg FROM r)", o.greedy(1000, 1, "50 * c.k", source="rk", carried="rg"), o.runs(size="(w_max - w_min) * 1000 + 1"), then="SELECT * FROM s"))
 def runs_workload(spark, d):
     ranked = terrain_ranked(spark, d)
     lo, hi = bounds(ranked)
@@ -267,11 +267,11 @@ def run_map(spark, d):
     return terrain_runs(spark, d)[0].select("ix", "iy", "run_id")
 
 
-@_query("super_runs", o.with_(*RUNS, """f AS (SELECT unnest(list_reduce(list({'r': ptr_start, 'a': w_min, 'b': w_max, 'z': si} ORDER BY ptr_start), lambda s, c:
-  CASE WHEN s.n > 0 AND CAST((s.b - s.a) * 2 + 3 AS HUGEINT) * (s.si + c.z) > CAST((greatest(s.b, c.b) - least(s.a, c.a)) * 2 + 3 AS HUGEINT) * s.si
-  THEN {'n': s.n, 'a': least(s.a, c.a), 'b': greatest(s.b, c.b), 'si': s.si + c.z, 'starts': s.starts}
-  ELSE {'n': s.n + 1, 'a': c.a, 'b': c.b, 'si': c.z, 'starts': list_append(s.starts, c.r)} END,
-  {'n': CAST(0 AS BIGINT), 'a': CAST(0 AS BIGINT), 'b': CAST(0 AS BIGINT), 'si': CAST(0 AS BIGINT), 'starts': CAST([] AS BIGINT[])}).starts) AS start FROM s)""",
+@_query("super_runs", o.with_(*RUNS, """f AS (SELECT unnest(list_reduce(list({'r': ptr_start, 'a': w_min, 'b': w_max, 'z': s.si} ORDER BY ptr_start), lambda t, c:
+  CASE WHEN t.n > 0 AND CAST((t.b - t.a) * 2 + 3 AS HUGEINT) * (t.q + c.z) > CAST((greatest(t.b, c.b) - least(t.a, c.a)) * 2 + 3 AS HUGEINT) * t.q
+  THEN {'n': t.n, 'a': least(t.a, c.a), 'b': greatest(t.b, c.b), 'q': t.q + c.z, 'starts': t.starts}
+  ELSE {'n': t.n + 1, 'a': c.a, 'b': c.b, 'q': c.z, 'starts': list_append(t.starts, c.r)} END,
+  {'n': CAST(0 AS BIGINT), 'a': CAST(0 AS BIGINT), 'b': CAST(0 AS BIGINT), 'q': CAST(0 AS BIGINT), 'starts': CAST([] AS BIGINT[])}).starts) AS start FROM s)""",
   then="SELECT run_id, max(CASE WHEN start IS NOT NULL THEN ptr_start END) OVER (ORDER BY ptr_start) AS super_id FROM s LEFT JOIN f ON ptr_start = start"))
 def super_runs(spark, d):
     return subfields.super_runs(terrain_runs(spark, d)[1]).select("run_id", "super_id")
@@ -403,7 +403,7 @@ def exact_query(spark, d):
     return rounded(got.groupBy("qid").agg(F.count("*").alias("cells"), F.sum("iso_len").alias("iso_len")), "iso_len")
 
 
-@_query("two_field_query", o.with_(o.terrain(), o.cells("v", "c1"), "dummy AS (SELECT 1)", *[p.replace("t0 ", "s0 ").replace("FROM t", "FROM s").replace("v AS", "u AS") if False else p for p in ()],
+@_query("two_field_query", o.with_(o.terrain(), o.cells("v", "c1"),
   "lim AS (SELECT min(w_min) AS a, max(w_max) - min(w_min) AS r FROM c1)", then=f"SELECT cell_id, round({o.area('a + r * 400 // 1000', 'a + r * 600 // 1000')}, 6) AS price_share FROM c1, lim WHERE w_min <= a + r * 600 // 1000 AND w_max >= a + r * 400 // 1000 AND ({o.area('a + r * 400 // 1000', 'a + r * 600 // 1000')}) > 0 AND ix % 2 = 0"))
 def two_field_query(spark, d):
     """Price band and a checkerboard field on one mesh."""
@@ -446,7 +446,7 @@ def area_split4(spark, d):
     cells = terrain_cells(spark, d)
     lo, hi = bounds(cells)
     a, b = lo + (hi - lo) * 45 // 100, lo + (hi - lo) * 55 // 100
-    return rounded(query.zone_map(cells, a, b).select("cell_id", interp.area_in_band(*workload.literal(a, b), "split4").alias("area")), "area")
+    return rounded(interp.with_parts(query.zone_map(cells, a, b).select("cell_id", "verts"), *workload.literal(a, b), "split4").select("cell_id", "area"), "area")
 
 
 @_query("area_bilinear")
@@ -527,7 +527,7 @@ def _regions(spark, d):
     cells = terrain_cells(spark, d)
     lo, hi = bounds(cells)
     a = lo + (hi - lo) * 60 // 100
-    answers = written(query.zone_map(cells, a, None).select(F.lit(0).alias("qid"), "cell_id", interp.area_in_band(*workload.literal(a, None)).alias("area")), "answers")
+    answers = written(interp.with_parts(query.zone_map(cells, a, None).select(F.lit(0).alias("qid"), "cell_id", "verts"), *workload.literal(a, None)).drop("verts"), "answers")
     return cells, answers, regions.dissolve(answers, regions.lattice_links(answers))
 
 
@@ -660,3 +660,19 @@ def monotone_query(spark, d):
     ranked = written(order.along_curve(mesh.grid_cells(fields.qty_plane(spark, d)), BITS), "ranked")
     named = written(subfields.curve_runs(ranked), "named")
     return totals(query.estimate(query.by_runs(named, subfields.summarise(named), sweep_queries(spark, named, BAND))))
+
+
+# -- streams and storage --------------------------------------------------------------------------------
+
+
+@_query("stream_snapshot", """SELECT date_trunc('day', ts) AS snapshot_ts, user_id % 16 AS x, count(*) AS n,
+  CAST(sum(CAST(round(value * 100) AS BIGINT)) AS BIGINT) // count(*) AS value FROM events GROUP BY 1, 2""")
+def stream_snapshot(spark, d):
+    """The snapshot rule on the table; tests hold the stream against it."""
+    return stream.snapshots(table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))).withColumn("snapshot_ts", F.col("snapshot_ts").cast("timestamp_ntz"))
+
+
+@_query("standing_queries", "SELECT qid, event_id, user_id, ts, CAST(round(value * 100) AS BIGINT) AS w FROM events, (VALUES (1, 0, 500), (2, 9000, 20000)) q(qid, lo, hi) WHERE CAST(round(value * 100) AS BIGINT) BETWEEN lo AND hi")
+def standing_queries(spark, d):
+    q = spark.createDataFrame([(1, 0, 500), (2, 9000, 20000)], "qid int, lo long, hi long")
+    return stream.watch(table(spark, d, "events"), q)

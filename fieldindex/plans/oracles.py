@@ -69,11 +69,12 @@ def ranked(source: str = "h", name: str = "r") -> str:
     return f"{name} AS (SELECT *, row_number() OVER (ORDER BY hkey, cell_id) - 1 AS rank FROM {source})"
 
 
-def greedy(scale: int | str = 2, unit: int | str = 2, query_len: int | str = 1, source: str = "r", name: str = "g", block: str = "rank * 0") -> str:
+def greedy(scale: int | str = 2, unit: int | str = 2, query_len: int | str = 1, source: str = "r", name: str = "g", block: str = "rank * 0", carried: str = "0") -> str:
     """Runs by a fold over the cells in order; a block starts anew."""
     size = f"((c.b - c.a) * {scale} + {unit})"
     p = lambda a, b: f"CAST(({b} - {a}) * {scale} + {unit} + {query_len} AS HUGEINT)"
-    return f"""{name}f AS (SELECT unnest(list_reduce(list({{'r': rank, 'a': w_min, 'b': w_max}} ORDER BY rank), lambda s, c:
+    # unit and query_len may name c.k, the value range that each row carries
+    return f"""{name}f AS (SELECT unnest(list_reduce(list({{'r': rank, 'a': w_min, 'b': w_max, 'k': {carried}}} ORDER BY rank), lambda s, c:
         CASE WHEN s.n > 0 AND {p('s.a', 's.b')} * (s.si + {size}) > {p('least(s.a, c.a)', 'greatest(s.b, c.b)')} * s.si
         THEN {{'n': s.n, 'a': least(s.a, c.a), 'b': greatest(s.b, c.b), 'si': CAST(s.si + {size} AS HUGEINT), 'starts': s.starts}}
         ELSE {{'n': s.n + 1, 'a': c.a, 'b': c.b, 'si': CAST({size} AS HUGEINT), 'starts': list_append(s.starts, c.r)}} END,
