@@ -46,7 +46,7 @@ def ascii_grid(spark: SparkSession, path: str) -> DataFrame:
     """x, y, w of text grids of heights: six header lines of name and value, then a line for each row from
     the top. The no-data value becomes null. Lines are numbered by their place in the file, which is read
     as a whole text, so a file is a tile that fits a task."""
-    text = spark.read.text(path, wholetext=True).select(F.split(F.trim("value"), r"\s*\n\s*").alias("lines"))
+    text = spark.read.text(path, wholetext=True).select(F.split(F.regexp_replace("value", r"^\s+|\s+$", ""), r"\s*\n\s*").alias("lines"))
     head = lambda i: F.element_at(F.split(F.element_at("lines", i), r"\s+"), 2)
     rows = text.select(head(2).cast("int").alias("nrows"), head(6).alias("none"), F.posexplode(F.slice("lines", 7, 1 << 30)).alias("r", "line"))
     cells = rows.select("nrows", "none", "r", F.posexplode(F.split("line", r"\s+")).alias("x", "v"))
