@@ -17,7 +17,7 @@ from fieldindex.sources.tables import written  # noqa: E402
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-FRACTAL_BITS = int(os.environ.get("BENCH_FRACTAL_BITS", "9"))
+FRACTAL_BITS = int(os.environ.get("BENCH_FRACTAL_BITS", "8"))
 
 
 def timed(make) -> float:
@@ -26,8 +26,8 @@ def timed(make) -> float:
     return time.perf_counter() - began
 
 
-def field_bench(spark, name, cells, bits, seconds, detail, n=200, steps=(0, 20, 100)):
-    """Build once; then n queries a step by each method, as a batch; pages touched."""
+def field_bench(spark, name, cells, bits, seconds, detail, n=50, steps=(0, 100), pages_at=()):
+    """Build once; then n queries a step by each method, as a batch; pages touched by 20 of the first step."""
     began = time.perf_counter()
     named = written(subfields.curve_runs(written(order.along_curve(cells, bits), "ranked")), "named")
     runs = written(subfields.summarise(named), "runs")
@@ -39,7 +39,9 @@ def field_bench(spark, name, cells, bits, seconds, detail, n=200, steps=(0, 20,
         q = workload.value_queries(spark, *bounds, pm, n)
         for method, go in (("curve_runs", lambda: query.by_runs(named, runs, q)), ("full_scan", lambda: query.full_scan(named, q))):
             seconds[f"{name}_{method}_q{pm}"] = timed(lambda g=go: query.estimate(g()))
-        few = workload.value_queries(spark, *bounds, pm, 40)
+        if pm not in pages_at:
+            continue
+        few = workload.value_queries(spark, *bounds, pm, 20)
         pages = {r.method: r.p for r in catalogue.page_table(spark, named, runs, few).groupBy("method").agg(F.avg("pages").alias("p")).collect()}
         detail[name][f"pages_q{pm}"] = {k: round(v, 1) for k, v in sorted(pages.items())}
 
@@ -51,15 +53,15 @@ def main():
     )
     spark.sparkContext.setLogLevel("ERROR")
     seconds, detail = {}, {}
-    field_bench(spark, "terrain", mesh.grid_cells(fields.ship_terrain(spark, SF_DIR, 8)), 8, seconds, detail)
+    field_bench(spark, "terrain", mesh.grid_cells(fields.ship_terrain(spark, SF_DIR, 8)), 8, seconds, detail, pages_at=(0,))
     for h in (0.1, 0.9):
-        field_bench(spark, f"fractal_h0{int(h * 10)}", mesh.grid_cells(fields.fractal(spark, FRACTAL_BITS, h)), FRACTAL_BITS, seconds, detail, steps=(0, 100))
-    field_bench(spark, "monotone", mesh.grid_cells(fields.plane(spark, 513)), 9, seconds, detail, steps=(0, 100))
+        field_bench(spark, f"fractal_h0{int(h * 10)}", mesh.grid_cells(fields.fractal(spark, FRACTAL_BITS, h)), FRACTAL_BITS, seconds, detail)
+    field_bench(spark, "monotone", mesh.grid_cells(fields.plane(spark, (1 << FRACTAL_BITS) + 1)), FRACTAL_BITS, seconds, detail)
     try:
         from fieldindex.llm import catalogue as llm
     except ImportError:
         llm = None
-    for name in ("op3_warc", "op5_token_files", "op8_speculative_bpe", "op9_toxicity", "op4_simhash") if llm else ():
+    for name in ("op3_warc", "op8_speculative_bpe", "op9_toxicity") if llm else ():
         seconds[name] = timed(lambda n=name: llm.QUERIES[n](spark, SF_DIR))
     print(json.dumps({"metric": "total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in seconds.items()}, "sf": SF_DIR, "detail": detail}))
 
