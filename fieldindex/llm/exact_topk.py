@@ -24,8 +24,8 @@ from .vectors import clean
 SCALE, K = 1024, 10
 #: Rows of a shard and queries of a block at most (about), rows that a shard has at least to be cut.
 SHARD, BLOCK, LEAST = 16384, 2048, 2048
-#: Stretches in which a list is read.
-STRETCHES = 16
+#: Depths, as parts of a list, at which reading pauses to compare bounds.
+STRETCHES = (1 / 64, 1 / 16, 1 / 4, 1 / 2, 5 / 8, 3 / 4, 7 / 8, 1)
 
 
 class Shard:
@@ -36,38 +36,44 @@ class Shard:
         self.order = np.ascontiguousarray(by_value.T.astype(np.int32))
         self.values = np.ascontiguousarray(np.take_along_axis(self.rows, by_value, 0).T.astype(np.float64))
         self.place = np.empty_like(self.order)
+        self.peak = np.abs(self.rows).max(0, initial=0).astype(np.float64)
         np.put_along_axis(self.place, self.order, np.arange(len(ids), dtype=np.int32)[None, :].repeat(len(self.order), 0), 1)
 
     def top(self, q: np.ndarray, own: int, k: int) -> tuple[np.ndarray, np.ndarray, int]:
         """(ids, scores) of the k best rows but `own`, best first, and how many list entries were read."""
-        n, dims = len(self.ids), np.flatnonzero(q)
-        weight = q[dims].astype(np.float64)
-        up = weight > 0
-        order, values = self.order[dims], self.values[dims]
-        place = np.where(up[:, None], n - 1 - self.place[dims], self.place[dims])
-        last = weight * np.where(up, values[:, 0], values[:, -1])
-        slack = 1e-9 * float(np.abs(weight) @ np.abs(values).max(1)) if len(dims) else 0.0
-        known, active = np.zeros(n), np.flatnonzero(self.ids != own)
-        read = 0
-        step = max(1, -(-n // STRETCHES))
-        while read < n and len(active) > 4 * k:
-            to = min(n, read + step)
-            rows = np.concatenate([order[up, n - to:n - read].ravel(), order[~up, read:to].ravel()])
-            gain = np.concatenate([(weight[up, None] * values[up, n - to:n - read]).ravel(), (weight[~up, None] * values[~up, read:to]).ravel()])
+        n, signs = len(self.ids), (np.flatnonzero(q > 0), np.flatnonzero(q < 0))
+        weight = [q[d].astype(np.float64)[:, None] for d in signs]
+        edge = [self.values[signs[0], 0], self.values[signs[1], -1]] if n else [np.zeros(0)] * 2
+        last = np.concatenate([w[:, 0] * e for w, e in zip(weight, edge, strict=True)])
+        slack = 1e-5 * float(np.abs(q).astype(np.float64) @ self.peak)  # bounds are summed in 32 bits
+        known, active, read = np.zeros(n), np.flatnonzero(self.ids != own), 0
+        for part in STRETCHES:
+            to = n if part == 1 else int(n * part)
+            if len(active) <= 4 * k or to <= read:
+                continue
+            up, down = signs
+            rows = np.concatenate([self.order[up, n - to:n - read].ravel(), self.order[down, read:to].ravel()])
+            gain = np.concatenate([(weight[0] * self.values[up, n - to:n - read]).ravel(), (weight[1] * self.values[down, read:to]).ravel()])
             known += np.bincount(rows, gain, n)
             read = to
             if read == n:
-                break
-            front = weight * np.where(up, values[:, n - read], values[:, read - 1])
-            unseen = place[:, active] >= read
-            low, high = known[active] + last @ unseen, known[active] + front @ unseen
+                low = high = known[active]
+            else:
+                front = np.concatenate([weight[0][:, 0] * self.values[up, n - read], weight[1][:, 0] * self.values[down, read - 1]])
+                whole = len(active) == n
+                place = [self.place[d] if whole else self.place[np.ix_(d, active)] for d in signs]
+                unseen = np.concatenate([place[0] < n - read, place[1] >= read]).astype(np.float32)
+                low, high = np.stack([last, front]).astype(np.float32) @ unseen + known[active]
             if len(active) > k:
                 bar = np.partition(low, len(low) - k)[len(low) - k]
                 active = active[high >= bar - slack]
         bound = int(np.abs(self.rows).max(initial=0)) * int(np.abs(q).max(initial=0)) * len(q)
-        exact = self.rows[active] @ q if bound < 1 << 63 else np.array([sum(int(a) * int(b) for a, b in zip(r, q, strict=True)) for r in self.rows[active]], object)
-        best = sorted(range(len(active)), key=lambda i: (-int(exact[i]), int(self.ids[active[i]])))[:k]
-        return self.ids[active[best]], np.array([int(exact[i]) for i in best], np.int64), read * len(dims)
+        if bound < 1 << 63:
+            exact = self.rows[active] @ q
+        else:  # whole numbers of any size; one that a long can't hold is an error
+            exact = np.array([sum(int(x) * int(y) for x, y in zip(r, q, strict=True)) for r in self.rows[active]], object).astype(np.int64)
+        best = np.lexsort((self.ids[active], -exact))[:k]
+        return self.ids[active[best]], exact[best], read * sum(map(len, signs))
 
 
 def _matrix(column, width: int | None = None) -> np.ndarray:
