@@ -23,9 +23,9 @@ from ._shared import discard, table, written
 from .vectors import clean
 
 #: Neighbours of a node; trees; leaf size; rounds at most; share of changed entries that ends them.
-K, TREES, LEAF, ROUNDS, SETTLED = 30, 5, 128, 6, 0.005
+K, TREES, LEAF, ROUNDS, SETTLED = 30, 5, 128, 10, 0.005
 #: Proposals for one node out of one neighbourhood; beam; nodes expanded at once; hops at most.
-PROPOSALS, BEAM, WIDTH, HOPS = 8, 64, 24, 4
+PROPOSALS, BEAM, WIDTH, HOPS = 10, 128, 48, 6
 #: Rows that a task holds at once, about.
 ROWS = 60_000
 LINK = "u long, v long, sim float, new boolean"
