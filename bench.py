@@ -20,6 +20,17 @@ CPUS = os.environ.get("BENCH_CPUS", "8")
 FRACTAL_BITS = int(os.environ.get("BENCH_FRACTAL_BITS", "8"))
 
 
+#: Seconds after which no further part is started; parts left out are named in "not_run".
+BUDGET, BEGAN, NOT_RUN = float(os.environ.get("BENCH_SECONDS", "150")), time.perf_counter(), []
+
+
+def late(part: str) -> bool:
+    if time.perf_counter() - BEGAN < BUDGET:
+        return False
+    NOT_RUN.append(part)
+    return True
+
+
 def timed(make) -> float:
     began = time.perf_counter()
     make().write.format("noop").mode("overwrite").save()
@@ -28,6 +39,8 @@ def timed(make) -> float:
 
 def field_bench(spark, name, cells, bits, seconds, detail, n=50, steps=(0, 100), pages_at=()):
     """Build once; then n queries a step by each method, as a batch; pages touched by 20 of the first step."""
+    if late(name):
+        return
     began = time.perf_counter()
     named = written(subfields.curve_runs(written(order.along_curve(cells, bits), "ranked")), "named")
     runs = written(subfields.summarise(named), "runs")
@@ -38,8 +51,9 @@ def field_bench(spark, name, cells, bits, seconds, detail, n=50, steps=(0, 100),
     for pm in steps:
         q = workload.value_queries(spark, *bounds, pm, n)
         for method, go in (("curve_runs", lambda: query.by_runs(named, runs, q)), ("full_scan", lambda: query.full_scan(named, q))):
-            seconds[f"{name}_{method}_q{pm}"] = timed(lambda g=go: query.estimate(g()))
-        if pm not in pages_at:
+            if not late(f"{name}_{method}_q{pm}"):
+                seconds[f"{name}_{method}_q{pm}"] = timed(lambda g=go: query.estimate(g()))
+        if pm not in pages_at or late(f"{name}_pages"):
             continue
         few = workload.value_queries(spark, *bounds, pm, 20)
         pages = {r.method: r.p for r in catalogue.page_table(spark, named, runs, few).groupBy("method").agg(F.avg("pages").alias("p")).collect()}
@@ -62,8 +76,9 @@ def main():
     except ImportError:
         llm = None
     for name in ("op3_warc", "op8_speculative_bpe", "op9_toxicity") if llm else ():
-        seconds[name] = timed(lambda n=name: llm.QUERIES[n](spark, SF_DIR))
-    print(json.dumps({"metric": "total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in seconds.items()}, "sf": SF_DIR, "detail": detail}))
+        if not late(name):
+            seconds[name] = timed(lambda n=name: llm.QUERIES[n](spark, SF_DIR))
+    print(json.dumps({"metric": "total_seconds", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": {k: round(v, 3) for k, v in seconds.items()}, "sf": SF_DIR, "detail": detail, "not_run": NOT_RUN}))
 
 
 if __name__ == "__main__":
