@@ -26,8 +26,8 @@ from .vectors import clean
 K, TREES, LEAF, ROUNDS, SETTLED = 30, 5, 128, 10, 0.005
 #: Proposals for one node out of one neighbourhood; beam; nodes expanded at once; hops at most.
 PROPOSALS, BEAM, WIDTH, HOPS = 10, 128, 48, 6
-#: Rows that a task holds at once, about.
-ROWS = 60_000
+#: Links, and neighbours with their codes, that a task holds at once, about.
+ROWS, MET = 200_000, 120_000
 LINK = "u long, v long, sim float, new boolean"
 
 
@@ -66,8 +66,8 @@ def _links(u, v, sim, new) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(u, pa.int64()), pa.array(v, pa.int64()), pa.array(sim, pa.float32()), pa.array(new, pa.bool_())], ["u", "v", "sim", "new"])
 
 
-def _tasks(rows: int) -> int:
-    return max(1, -(-rows // ROWS))
+def _tasks(rows: int, most: int = ROWS) -> int:
+    return max(1, -(-rows // most))
 
 
 def first_links(coded: DataFrame, n: int, k: int = K, trees: int = TREES, leaf: int = LEAF) -> DataFrame:
@@ -172,7 +172,7 @@ def join_neighbours(graph: DataFrame, coded: DataFrame, n: int, k: int = K) -> D
             g, i, j = np.nonzero(got > -9)
             yield _links(v[at[g, i]], v[at[g, near[g, i, j]]], got[g, i, j], np.ones(len(g), bool))
 
-    return met.repartition(_tasks(2 * n * k), "u").mapInArrow(run, LINK)
+    return met.repartition(_tasks(2 * n * k, MET), "u").mapInArrow(run, LINK)
 
 
 def build(coded: DataFrame, k: int = K, rounds: int = ROUNDS) -> DataFrame:
