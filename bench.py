@@ -21,7 +21,7 @@ FRACTAL_BITS = int(os.environ.get("BENCH_FRACTAL_BITS", "8"))
 
 
 #: Seconds after which no further part is started; parts left out are named in "not_run".
-BUDGET, BEGAN, NOT_RUN = float(os.environ.get("BENCH_SECONDS", "150")), time.perf_counter(), []
+BUDGET, BEGAN, NOT_RUN = float(os.environ.get("BENCH_SECONDS", "210")), time.perf_counter(), []
 
 
 def late(part: str) -> bool:
@@ -37,20 +37,21 @@ def timed(make) -> float:
     return time.perf_counter() - began
 
 
-def field_bench(spark, name, cells, bits, seconds, detail, n=50, steps=(0, 100), pages_at=()):
-    """Build once; then n queries a step by each method, as a batch; pages touched by 20 of the first step."""
+def field_bench(spark, name, cells, bits, seconds, detail, n=200, steps=(0, 100), pages_at=()):
+    """Build runs and both trees once; then n queries a step by each method, as a batch; pages touched by 20 of the first step."""
     if late(name):
         return
     began = time.perf_counter()
     named = written(subfields.curve_runs(written(order.along_curve(cells, bits), "ranked")), "named")
     runs = written(subfields.summarise(named), "runs")
+    trees = query.run_tree(runs), query.cell_tree(named)
     seconds[f"{name}_build"] = time.perf_counter() - began
     total = named.count()
     detail[name] = {"cells": total, "runs": runs.count()}
     bounds = catalogue.bounds(named)
     for pm in steps:
         q = workload.value_queries(spark, *bounds, pm, n)
-        for method, go in (("curve_runs", lambda: query.by_runs(named, runs, q)), ("full_scan", lambda: query.full_scan(named, q))):
+        for method, go in (("curve_runs", lambda: query.by_runs(named, runs, q, tree=trees[0])), ("cell_index", lambda: query.by_cells(named, q, tree=trees[1])), ("full_scan", lambda: query.full_scan(named, q))):
             if not late(f"{name}_{method}_q{pm}"):
                 seconds[f"{name}_{method}_q{pm}"] = timed(lambda g=go: query.estimate(g()))
         if pm not in pages_at or late(f"{name}_pages"):

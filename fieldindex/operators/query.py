@@ -58,18 +58,25 @@ def zone_map(cells: DataFrame, lo, hi) -> DataFrame:
     return cells
 
 
-def by_runs(named: DataFrame, runs: DataFrame, queries: DataFrame, fan: int = 128) -> DataFrame:
-    """Q1-Q5 through the tree over run intervals."""
-    placed, nodes = itree.pack(runs.withColumn("entry_id", F.col("run_id")), fan)
-    hits, _ = itree.search(placed, nodes, queries, fan)
+def run_tree(runs: DataFrame, fan: int = 128) -> tuple[DataFrame, DataFrame]:
+    """The tree over run intervals: entries and nodes. Built once, it serves any number of batches."""
+    return itree.pack(runs.withColumn("entry_id", F.col("run_id")), fan)
+
+
+def cell_tree(cells: DataFrame, fan: int = 170) -> tuple[DataFrame, DataFrame]:
+    """The tree with an entry for each cell."""
+    return itree.pack(cells.select(F.col("cell_id").alias("entry_id"), "w_min", "w_max", F.col("rank").alias("ptr_start"), F.col("rank").alias("ptr_end")), fan)
+
+
+def by_runs(named: DataFrame, runs: DataFrame, queries: DataFrame, fan: int = 128, tree: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
+    """Q1-Q5 through the tree over run intervals, which is built unless given."""
+    hits, _ = itree.search(*(tree or run_tree(runs, fan)), queries, fan)
     return fetch(named, hits, queries)
 
 
-def by_cells(cells: DataFrame, queries: DataFrame, fan: int = 170) -> DataFrame:
-    """Through a tree with an entry for each cell."""
-    entries = cells.select(F.col("cell_id").alias("entry_id"), "w_min", "w_max", F.col("rank").alias("ptr_start"), F.col("rank").alias("ptr_end"))
-    placed, nodes = itree.pack(entries, fan)
-    hits, _ = itree.search(placed, nodes, queries, fan)
+def by_cells(cells: DataFrame, queries: DataFrame, fan: int = 170, tree: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
+    """Through a tree with an entry for each cell, which is built unless given."""
+    hits, _ = itree.search(*(tree or cell_tree(cells, fan)), queries, fan)
     return hits.select("qid", F.col("entry_id").alias("cell_id")).join(cells, "cell_id").join(F.broadcast(queries), "qid")
 
 
