@@ -15,32 +15,40 @@ def remainder(modulus: int, column: str = "doc_id") -> Column:
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, modulus: int, held_out: int, most: dict[int, int]) -> DataFrame:
-    """Written table doc_id, text, label, fold (0..9): of each class at most most[class] documents, chosen by
-    a hash of the id among labelled rows that aren't held out. Ids labelled twice count by their largest
-    label. The bound is on what the driver and the models see, so the id side can be broadcast."""
+    """Written table doc_id, text, label, fold (0..9), weight: of each class at most most[class] documents,
+    chosen by a hash of the id among labelled rows that aren't held out. Ids labelled twice count by their
+    largest label. The bound is on what the driver and the models see, so the id side can be broadcast. A
+    row's weight is how many labelled ids of its class it stands for, over the mean of that, so that the shares
+    stay the true ones; it is 1 where no bound is reached."""
     known = (
         labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("label"))
         .where(F.col("doc_id").isNotNull() & F.col("label").isin(0, 1) & (remainder(modulus) != held_out))
         .groupBy("doc_id").agg(F.max("label").alias("label")).withColumn("_h", F.xxhash64("doc_id"))
     )
+    counts = {r.label: r["count"] for r in known.groupBy("label").count().collect()}
+    seen = {c: min(n, counts.get(c, 0)) for c, n in most.items()}
+    mean, weight = sum(counts.values()) / max(1, sum(seen.values())), F.lit(1.0)
+    for c in most:
+        weight = F.when(F.col("label") == c, F.lit(counts.get(c, 0) / max(1, seen[c]) / max(1.0, mean))).otherwise(weight)
     chosen = None
     for c, n in most.items():
         own = known.where(F.col("label") == c).orderBy("_h", "doc_id").limit(n)
         chosen = own if chosen is None else chosen.unionByName(own)
-    chosen = written(chosen.select("doc_id", "label", F.pmod(F.col("_h") / F.lit(1024), F.lit(10)).cast("int").alias("fold")), "sample-ids")
+    chosen = written(chosen.select("doc_id", "label", F.pmod(F.col("_h") / F.lit(1024), F.lit(10)).cast("int").alias("fold"), weight.alias("weight")), "sample-ids")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(chosen), "doc_id")
     return written(rows, "sample")
 
 
-def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, rounds: int = 50) -> np.ndarray:
-    """Weights (the intercept last) of a ridge-penalised logistic fit by Newton's steps."""
+def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, rounds: int = 50, weight: np.ndarray | None = None) -> np.ndarray:
+    """Weights (the intercept last) of a ridge-penalised logistic fit by Newton's steps, of weighted rows."""
+    n = np.ones(len(x)) if weight is None else weight
     a = np.column_stack([x, np.ones(len(x))])
     w = np.zeros(a.shape[1])
     penalty = np.diag([ridge] * x.shape[1] + [1e-6])
     for _ in range(rounds):
         p = 1 / (1 + np.exp(-np.clip(a @ w, -30, 30)))
-        g = a.T @ (p - y) + penalty @ w
-        h = a.T @ (a * (p * (1 - p))[:, None]) + penalty + 1e-9 * np.eye(len(w))
+        g = a.T @ (n * (p - y)) + penalty @ w
+        h = a.T @ (a * (n * p * (1 - p))[:, None]) + penalty + 1e-9 * np.eye(len(w))
         step = np.linalg.solve(h, g)
         w -= np.clip(step, -5, 5)
         if np.abs(step).max() < 1e-8:

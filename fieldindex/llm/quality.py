@@ -64,8 +64,9 @@ class AdditiveModel:
     def bins(x: np.ndarray, edges: list[np.ndarray]) -> np.ndarray:
         return np.column_stack([np.searchsorted(e, x[:, j], side="right") for j, e in enumerate(edges)]) if len(x) else np.zeros((0, len(edges)), np.int64)
 
-    def fit(self, x: np.ndarray, y: np.ndarray) -> AdditiveModel:
-        share = float(np.clip(y.mean() if len(y) else 0.5, 1e-6, 1 - 1e-6))
+    def fit(self, x: np.ndarray, y: np.ndarray, weight: np.ndarray | None = None) -> AdditiveModel:
+        n = np.ones(len(y)) if weight is None else weight
+        share = float(np.clip(np.average(y, weights=n) if len(y) else 0.5, 1e-6, 1 - 1e-6))
         self.bias = float(np.log(share / (1 - share)))
         if len(set(y.tolist())) < 2:
             return self
@@ -76,21 +77,21 @@ class AdditiveModel:
         f = np.full(len(y), self.bias)
         for _ in range(ROUNDS):
             for j, t in enumerate(self.tables):
-                step = RATE * _tree(*_sums(b[:, j], len(t), f, y))
+                step = RATE * _tree(*_sums(b[:, j], len(t), f, y, n))
                 t += step
                 f += step[b[:, j]]
         gains = []
         for i in range(x.shape[1]):
             for j in range(i):
                 shape = (len(self.pair_edges[i]) + 1, len(self.pair_edges[j]) + 1)
-                g, h = _sums(p[:, i] * shape[1] + p[:, j], shape[0] * shape[1], f, y)
+                g, h = _sums(p[:, i] * shape[1] + p[:, j], shape[0] * shape[1], f, y, n)
                 gains.append((-_best_cross(g.reshape(shape), h.reshape(shape))[0], i, j))
         self.pairs = [(i, j) for _, i, j in sorted(gains)[:PAIRS]]
         shapes = [(len(self.pair_edges[i]) + 1, len(self.pair_edges[j]) + 1) for i, j in self.pairs]
         self.pair_tables = [np.zeros(s) for s in shapes]
         for _ in range(PAIR_ROUNDS):
             for (i, j), s, t in zip(self.pairs, shapes, self.pair_tables, strict=True):
-                g, h = _sums(p[:, i] * s[1] + p[:, j], s[0] * s[1], f, y)
+                g, h = _sums(p[:, i] * s[1] + p[:, j], s[0] * s[1], f, y, n)
                 step = RATE * _best_cross(g.reshape(s), h.reshape(s))[1]
                 t += step
                 f += step[p[:, i], p[:, j]]
@@ -111,10 +112,10 @@ class AdditiveModel:
         return 1 / (1 + np.exp(-np.clip(self.margins(x), -30, 30)))
 
 
-def _sums(cell: np.ndarray, n: int, f: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Gradient and curvature of the logistic loss, summed by cell."""
+def _sums(cell: np.ndarray, n: int, f: np.ndarray, y: np.ndarray, weight: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Gradient and curvature of the weighted logistic loss, summed by cell."""
     p = 1 / (1 + np.exp(-f))
-    return np.bincount(cell, y - p, n), np.bincount(cell, p * (1 - p), n)
+    return np.bincount(cell, weight * (y - p), n), np.bincount(cell, weight * p * (1 - p), n)
 
 
 def _value(g, h):
@@ -168,13 +169,13 @@ def fit_quality(docs: DataFrame, labels: DataFrame, modulus: int = 5, held_out:
     def run(batches):
         for b in batches:
             x = [measures(t) for t in byte_texts(b.column(0))]
-            yield pa.RecordBatch.from_arrays([pa.array(x, pa.list_(pa.float64())), b.column(1), b.column(2)], ["x", "label", "doc_id"])
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.list_(pa.float64())), b.column(1), b.column(2), b.column(3)], ["x", "label", "doc_id", "weight"])
 
-    got = sample.select("text", "label", "doc_id").mapInArrow(run, "x array<double>, label int, doc_id long").toArrow()
+    got = sample.select("text", "label", "doc_id", "weight").mapInArrow(run, "x array<double>, label int, doc_id long, weight double").toArrow()
     discard(sample)
     order = np.argsort(got.column(2).to_numpy(), kind="stable")
     x = np.array(got.column(0).to_pylist(), float).reshape(-1, len(FEATURES))[order]
-    return AdditiveModel().fit(x, got.column(1).to_numpy()[order].astype(float))
+    return AdditiveModel().fit(x, got.column(1).to_numpy()[order].astype(float), got.column(3).to_numpy()[order])
 
 
 def score_quality(docs: DataFrame, model: AdditiveModel) -> DataFrame:
