@@ -6,9 +6,8 @@ mean at the centre (split4), or bilinear. Within a triangle values are linear.
 
 from __future__ import annotations
 
-from functools import reduce
+from functools import cache, reduce
 
-import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -120,43 +119,52 @@ def isoline_length(t: Column) -> Column:
     return F.when(F.size("verts") == 3, of([_corner(i) for i in range(3)])).otherwise(reduce(lambda p, q: p + q, map(of, split())))
 
 
-def with_parts(df, lo: Column, hi: Column, kind: str = "split2", area: str = "area", line: str | None = None):
-    """df with the area of each cell in [lo, hi] and, if asked for, the length of the line of value lo: the
-    same as area_in_band and isoline_length, in steps that keep generated code small. Sorted corner values
-    are a projection of their own, which is not inlined again."""
-    if kind == "bilinear":
-        return df.withColumn(area, bilinear_band(lo, hi))
-    keep = df.columns
-    flat_ = [F.get("verts", F.lit(i))[f].cast("double").alias(f"_{f}{i}") for i in range(4) for f in "xyw"]
-    out = df.select("*", lo.cast("double").alias("_lo"), hi.cast("double").alias("_hi"), *flat_)
-    corner = lambda i: {f: F.col(f"_{f}{i}") for f in "xyw"}
+def _share_sql(n: int, t: str) -> str:
+    """share_below of triangle n at t, over its columns _a, _b, _c."""
+    a, b, c = (f"_{k}{n}" for k in "abc")
+    return f"CASE WHEN {t} <= {a} THEN 0D WHEN {t} >= {c} THEN 1D WHEN {t} <= {b} THEN ({t} - {a}) * ({t} - {a}) / nullif(({b} - {a}) * ({c} - {a}), 0D) ELSE 1 - ({c} - {t}) * ({c} - {t}) / nullif(({c} - {a}) * ({c} - {b}), 0D) END"
+
+
+@cache
+def _part_stages(kind: str, line: bool) -> tuple[list[list[str]], int]:
+    """(projections, one after the other, as SQL; number of triangles). Each stage's columns are used more
+    than once by the next, so that they aren't inlined again."""
+    stages = [[f"CAST(get(verts, {i}).{f} AS DOUBLE) AS _{f}{i}" for i in range(4) for f in "xyw"]]
     tris = [(0, 1, 2), (0, 2, 3)]
     if kind == "split4":
-        out = out.select("*", *[(reduce(lambda p, q: p + q, [F.col(f"_{f}{i}") for i in range(4)]) / 4).alias(f"_{f}4") for f in "xyw"])
+        stages.append([f"(_{f}0 + _{f}1 + _{f}2 + _{f}3) / 4 AS _{f}4" for f in "xyw"])
         tris = [(0, 1, 4), (1, 2, 4), (2, 3, 4), (3, 0, 4)]
-    stage = []
-    for n, t in enumerate(tris):
-        tri = [corner(i) for i in t]
-        stage += [c.alias(f"_{k}{n}") for k, c in zip("abc", _values(tri), strict=True)] + [triangle_area(tri).alias(f"_s{n}")]  # null if a corner is
+    shape, share = [], []
+    for n, (i, j, k) in enumerate(tris):
+        u, v, w = f"_w{i}", f"_w{j}", f"_w{k}"
+        shape += [f"least({u}, {v}, {w}) AS _a{n}", f"greatest(least({u}, {v}), least(greatest({u}, {v}), {w})) AS _b{n}", f"greatest({u}, {v}, {w}) AS _c{n}",
+                  f"abs((_x{j} - _x{i}) * (_y{k} - _y{i}) - (_x{k} - _x{i}) * (_y{j} - _y{i})) / 2 AS _s{n}"]  # null where a corner is missing
         if line:
-            (x0, y0, w0), (x1, y1, w1), (x2, y2, w2) = [[v[f] for f in ("x", "y", "w")] for v in tri]
-            gx, gy = (w1 - w0) * (y2 - y0) - (w2 - w0) * (y1 - y0), (w2 - w0) * (x1 - x0) - (w1 - w0) * (x2 - x0)
-            stage.append(F.sqrt(gx * gx + gy * gy).alias(f"_g{n}"))
-    out = out.select("*", *stage)
-    low, high = F.col("_lo"), F.col("_hi")
-    shares, lines = [], []
-    for n in range(len(tris)):
-        p, q, r = (F.col(f"_{k}{n}") for k in "abc")
-        flat = F.when((low.isNull() | (p >= low)) & (high.isNull() | (p <= high)), 1.0).otherwise(0.0)
-        top = F.when(high.isNull(), 1.0).otherwise(share_below(p, q, r, high))
-        under = F.when(low.isNull(), 0.0).otherwise(share_below(p, q, r, low))
-        shares.append(F.coalesce(F.col(f"_s{n}") * F.when(p == r, flat).otherwise(F.greatest(top - under, F.lit(0.0))), F.lit(0.0)).alias(f"_p{n}"))
+            gx = f"(({v} - {u}) * (_y{k} - _y{i}) - ({w} - {u}) * (_y{j} - _y{i}))"
+            gy = f"(({w} - {u}) * (_x{j} - _x{i}) - ({v} - {u}) * (_x{k} - _x{i}))"
+            shape.append(f"sqrt({gx} * {gx} + {gy} * {gy}) AS _g{n}")
+        a, b, c = f"_a{n}", f"_b{n}", f"_c{n}"
+        flat = f"CASE WHEN (_lo IS NULL OR {a} >= _lo) AND (_hi IS NULL OR {a} <= _hi) THEN 1D ELSE 0D END"
+        top, under = f"CASE WHEN _hi IS NULL THEN 1D ELSE {_share_sql(n, '_hi')} END", f"CASE WHEN _lo IS NULL THEN 0D ELSE {_share_sql(n, '_lo')} END"
+        share.append(f"coalesce(_s{n} * CASE WHEN {a} = {c} THEN {flat} ELSE greatest(({top}) - ({under}), 0D) END, 0D) AS _p{n}")
         if line:
-            rise = F.when((low <= q) & (q > p), (low - p) / F.nullif((q - p) * (r - p), F.lit(0.0))).otherwise((r - low) / F.nullif((r - p) * (r - q), F.lit(0.0)))
-            lines.append(F.coalesce(F.when((low >= p) & (low <= r) & (p < r), F.col(f"_g{n}") * rise), F.lit(0.0)).alias(f"_l{n}"))
-    out = out.select("*", *shares, *lines)
-    total = lambda k: reduce(lambda x, y: x + y, [F.col(f"_{k}{n}") for n in range(len(tris))])
-    return out.select(*keep, total("p").alias(area), *([F.when(low == high, total("l")).otherwise(0.0).alias(line)] if line else []))
+            rise = f"CASE WHEN _lo <= {b} AND {b} > {a} THEN (_lo - {a}) / nullif(({b} - {a}) * ({c} - {a}), 0D) ELSE ({c} - _lo) / nullif(({c} - {a}) * ({c} - {b}), 0D) END"
+            share.append(f"coalesce(CASE WHEN _lo >= {a} AND _lo <= {c} AND {a} < {c} THEN _g{n} * ({rise}) END, 0D) AS _l{n}")
+    return [*stages, shape, share], len(tris)
+
+
+def with_parts(df, lo: Column, hi: Column, kind: str = "split2", area: str = "area", line: str | None = None):
+    """df with the area of each cell in [lo, hi] and, if asked for, the length of the line of value lo: the
+    same as area_in_band and isoline_length, in steps that keep generated code small. The steps are SQL
+    texts made once, as a query's planning time counts too."""
+    if kind == "bilinear":
+        return df.withColumn(area, bilinear_band(lo, hi))
+    stages, n = _part_stages(kind, line is not None)
+    out = df.select("*", lo.cast("double").alias("_lo"), hi.cast("double").alias("_hi"))
+    for stage in stages:
+        out = out.selectExpr("*", *stage)
+    total = lambda k: " + ".join(f"_{k}{i}" for i in range(n))
+    return out.selectExpr(*[f"`{c}`" for c in df.columns], f"{total('p')} AS `{area}`", *([f"CASE WHEN _lo = _hi THEN {total('l')} ELSE 0D END AS `{line}`"] if line else []))
 
 
 def triangle_value(tri: list[Column], x: Column, y: Column) -> Column:
@@ -213,15 +221,62 @@ def clip(points: list[tuple[float, float, float]], lo: float | None, hi: float |
     return [(x, y) for x, y, _ in points]
 
 
-def clip_triangle(xyw: Column, lo: Column, hi: Column) -> Column:
-    """Corners array<struct<x, y>> of the part of a triangle (verts) in the band; geometry is an output,
-    areas come from the closed form."""
+#: A polygon's type: corners with the values of one or more fields.
+POLYGON = "array<struct<x:double,y:double,w:array<double>>>"
+
 
-    @F.pandas_udf("array<struct<x:double,y:double>>")
-    def cut(v, a, b):
-        import pandas as pd
+def triangles(df, others: tuple[str, ...] = (), verts: str = "verts"):
+    """df's cells as rows of triangles: the columns of df but the corners, tri, poly (POLYGON): the cell
+    itself, or the two of its split. others: more vertex columns of the same mesh, whose values follow."""
+    at = lambda i: f"named_struct('x', CAST({verts}[{i}].x AS DOUBLE), 'y', CAST({verts}[{i}].y AS DOUBLE), 'w', array({', '.join(f'CAST({v}[{i}].w AS DOUBLE)' for v in (verts, *others))}))"
+    tri = lambda *k: f"array({', '.join(map(at, k))})"
+    keep = [f"`{c}`" for c in df.columns if c not in (verts, *others)]
+    return df.selectExpr(*keep, f"posexplode(CASE WHEN size({verts}) = 3 THEN array({tri(0, 1, 2)}) ELSE array({tri(0, 1, 2)}, {tri(0, 2, 3)}) END) AS (tri, poly)")
 
-        none = lambda t: None if t is None or np.isnan(t) else float(t)
-        return pd.Series([[{"x": x, "y": y} for x, y in clip([(float(p["x"]), float(p["y"]), float(p["w"])) for p in t], none(l), none(h))] for t, l, h in zip(v, a, b, strict=True)])
 
-    return cut(xyw, lo.cast("double"), hi.cast("double"))
+def clipped(df, bands: list[tuple[Column, Column]], poly: str = "poly"):
+    """df's convex polygons cut to where field i's values lie in bands[i] (null ends are open), by
+    half-planes of value, one after the other; corners on a border stay. All in columns."""
+    keep = df.columns
+    for i, band in enumerate(bands):
+        for end, sign in zip(band, ("", "-"), strict=True):
+            over = lambda p: f"({sign}({p}.w[{i}] - _end))"  # noqa: E731, B023
+            nxt = f"{poly}[(i + 1) % size({poly})]"
+            share = f"({over('p')} / ({over('p')} - {over(nxt)}))"
+            mix = f"named_struct('x', p.x + ({nxt}.x - p.x) * {share}, 'y', p.y + ({nxt}.y - p.y) * {share}, 'w', zip_with(p.w, {nxt}.w, (a, b) -> a + (b - a) * {share}))"
+            none = f"CAST(array() AS {POLYGON})"
+            own = f"CASE WHEN {over('p')} >= 0 THEN array(p) ELSE {none} END"
+            between = f"CASE WHEN {over('p')} * {over(nxt)} < 0 THEN array({mix}) ELSE {none} END"
+            cut = f"CASE WHEN _end IS NULL THEN {poly} ELSE flatten(transform({poly}, (p, i) -> concat({own}, {between}))) END AS {poly}"
+            df = df.withColumn("_end", end.cast("double")).selectExpr(*[f"`{c}`" for c in keep if c != poly], cut)
+            keep = df.columns
+    return df
+
+
+def polygon_area(poly: str = "poly") -> Column:
+    """Area of a polygon of struct corners."""
+    nxt = f"{poly}[(i + 1) % size({poly})]"
+    return F.expr(f"CASE WHEN size({poly}) >= 3 THEN abs(aggregate(transform({poly}, (p, i) -> p.x * {nxt}.y - {nxt}.x * p.y), 0D, (s, v) -> s + v)) / 2 ELSE 0D END")
+
+
+def isoline_segments(df, t: Column):
+    """E5: the lines of value t as rows: the columns of df but verts, tri, x0, y0, x1, y1; a line that only
+    touches a corner is none."""
+    ends = [isoline_ends(tri, t) for tri in split()]
+    alone = isoline_ends([_corner(i) for i in range(3)], t)
+    pair = lambda n, e: F.struct(F.lit(n).alias("tri"), e[0].alias("p"), e[1].alias("q"))
+    lines = F.when(F.size("verts") == 3, F.array(pair(0, alone))).otherwise(F.array(pair(0, ends[0]), pair(1, ends[1])))
+    out = df.select(*[c for c in df.columns if c != "verts"], F.inline(lines))
+    return out.where(F.col("p").isNotNull() & (F.col("p") != F.col("q"))).select(*[c for c in df.columns if c != "verts"], "tri", F.col("p.x").alias("x0"), F.col("p.y").alias("y0"), F.col("q.x").alias("x1"), F.col("q.y").alias("y1"))
+
+
+def bubble_bounds(bulge: Column):
+    """D6 for an interpolant that leaves its vertices' range: bilinear + bulge * 16 * u(1-u)t(1-t), which
+    rises by `bulge` at most, in the middle (of whole numbers: at least that)."""
+    return lambda lo, hi: (lo + F.least(bulge, F.lit(0)), hi + F.greatest(bulge, F.lit(0)))
+
+
+def value_with_bubble(x: Column, y: Column, bulge: Column) -> Column:
+    """D8 of that interpolant."""
+    u, t = x - _corner(0)["x"], y - _corner(0)["y"]
+    return value_at(x, y, "bilinear") + bulge * 16 * u * (1 - u) * t * (1 - t)

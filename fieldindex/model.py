@@ -12,8 +12,8 @@ VERTICES = T.StructType([T.StructField(c, T.LongType()) for c in ("x", "y", "w")
 RUNS = "run_id long, w_min long, w_max long, ptr_start long, ptr_end long, n_cells long, si long"
 NODES = "level int, node_id long, w_min long, w_max long, child_lo long, child_hi long"
 QUERIES = "qid int, qinterval_pm int, lo long, hi long"
-#: Cells of a grid row are this far apart in cell_id, whatever the grid's width.
-ROW = 1 << 20
+#: Cells of a grid row are this far apart in cell_id, whatever the grid's width; voxels, along each axis.
+ROW, DEEP = 1 << 31, 1 << 21
 
 
 @dataclass(frozen=True)

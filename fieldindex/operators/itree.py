@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import heapq
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -18,10 +19,6 @@ from .order import positions
 PAGE = 4096
 
 
-def fan_out(entry_bytes: int = 32, page_bytes: int = PAGE) -> int:
-    return page_bytes // entry_bytes
-
-
 def _div(c, n: int):
     return F.call_function("div", F.col(c), F.lit(n).cast("long"))
 
@@ -61,6 +58,70 @@ def search(placed: DataFrame, nodes: DataFrame, queries: DataFrame, fan: int = 1
     return hits, visits.groupBy("qid", "level").agg(F.count("*").alias("n"))
 
 
+class HeldTree:
+    """X3, X4 for single queries: the nodes of a packed tree at the driver, as arrays, and its entries too if
+    there are HELD at most; else the leaves reached are read from the entries' table, sorted by place. A
+    tree of more nodes than HELD (128 times as many entries) is an error: search it by joins."""
+
+    HELD = 1 << 20
+
+    def __init__(self, entries: DataFrame, nodes: DataFrame, fan: int):
+        self.fan, self.entries, self.levels, self.kept = fan, entries, [], None
+        if nodes.count() > self.HELD:
+            raise ValueError("too many nodes to hold; use search()")
+        t = nodes.orderBy("level", "node_id").toArrow()
+        level = t.column("level").to_numpy()
+        for l in range(int(level.max()) + 1 if len(level) else 0):
+            own = t.filter(level == l)
+            self.levels.append(tuple(own.column(c).to_numpy() for c in ("w_min", "w_max", "child_lo", "child_hi")))
+        if len(level) and int(self.levels[0][3][-1]) < self.HELD:
+            e = entries.select("pos", "w_min", "w_max", "ptr_start", "ptr_end").orderBy("pos").toArrow()
+            self.kept = tuple(e.column(c).to_numpy() for c in ("w_min", "w_max", "ptr_start", "ptr_end"))
+
+    @staticmethod
+    def _spread(lo: np.ndarray, hi: np.ndarray) -> np.ndarray:
+        """All numbers of the ranges lo..hi."""
+        n = hi - lo + 1
+        return np.repeat(lo - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+
+    def leaves(self, lo: int | None, hi: int | None) -> tuple[np.ndarray, np.ndarray, list[int]]:
+        """(first, last place of the entries of each leaf reached, nodes visited by level from the root)."""
+        reached, visits = np.zeros(1 if self.levels else 0, np.int64), []
+        first = last = reached
+        for w_min, w_max, child_lo, child_hi in reversed(self.levels):
+            meets = np.ones(len(reached), bool)
+            if lo is not None:
+                meets &= w_max[reached] >= lo
+            if hi is not None:
+                meets &= w_min[reached] <= hi
+            reached = reached[meets]
+            visits.append(len(reached))
+            first, last = child_lo[reached], child_hi[reached]
+            reached = self._spread(first, last)
+        return first, last, visits
+
+    def search(self, lo: int | None, hi: int | None, most: int | None = None) -> tuple[np.ndarray, np.ndarray] | None:
+        """ptr_start, ptr_end of the entries that meet the query; None if leaves hold more than `most`."""
+        first, last, _ = self.leaves(lo, hi)
+        if most is not None and int((last - first + 1).sum()) > most:
+            return None
+        if not len(first):
+            return np.zeros(0, np.int64), np.zeros(0, np.int64)
+        if self.kept is not None:
+            at = self._spread(first, last)
+            w_min, w_max, start, end = (c[at] for c in self.kept)
+            meets = np.ones(len(at), bool)
+            if lo is not None:
+                meets &= w_max >= lo
+            if hi is not None:
+                meets &= w_min <= hi
+            return start[meets], end[meets]
+        from .query import fetch_ranges, merged
+
+        got = fetch_ranges(self.entries, merged(first, last, gap=self.fan), lo, hi, "pos").select("ptr_start", "ptr_end").toArrow()
+        return got.column(0).to_numpy(), got.column(1).to_numpy()
+
+
 class RStar1D:
     """A dynamic R*-tree over intervals, held by the driver; a reference for small inputs."""
 
@@ -145,6 +206,15 @@ class RStar1D:
         path[-1]["items"].append((*self.hull(two), other))
         self._overflow(path[:-1], path[-1], level + 1)
 
+    @classmethod
+    def over(cls, entries: DataFrame, fan: int = 128) -> RStar1D:
+        """The tree of a table of entries (entry_id, w_min, w_max, ptr_start), put in by their pointers."""
+        tree = cls(fan)
+        rows = entries.select("w_min", "w_max", "entry_id", "ptr_start").limit(cls.MOST + 1).toArrow().sort_by("ptr_start")
+        for lo, hi, e in zip(*(rows.column(c).to_pylist() for c in ("w_min", "w_max", "entry_id")), strict=True):
+            tree.insert(lo, hi, e)
+        return tree
+
     def search(self, lo: int, hi: int) -> tuple[list, int]:
         """(payloads of the intervals that meet lo..hi, nodes visited)."""
         found, stack, visits = [], [self.root], 0

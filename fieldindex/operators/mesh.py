@@ -9,13 +9,20 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql import Window as W
 
-from ..model import ROW
+from ..model import DEEP, ROW
+from .order import positions, with_previous
+
+
+def grid_id(x: str = "ix", y: str = "iy") -> Column:
+    """cell_id of a lattice place; an error where ids would clash."""
+    fits = F.col(x).between(-ROW // 2, ROW // 2 - 1) & F.col(y).between(-ROW // 2, ROW // 2 - 1)
+    return F.when(fits, F.col(y) * ROW + F.col(x)).otherwise(F.raise_error(F.lit("a lattice reaches beyond 2**30 cells from its origin")).cast("long"))
 
 
 def _corners(n: int, fields: tuple[str, ...]) -> tuple[list[Column], Column]:
-    """(aggregates of the corners 0..n-1, whether all came)."""
+    """(aggregates of the corners 0..n-1, whether all came). Of several samples at one vertex the one with
+    the largest value counts; a null value is less than any."""
     pick = [F.max(F.when(F.col("corner") == c, F.struct(*fields))).alias(f"c{c}") for c in range(n)]
     whole = F.lit(True)
     for c in range(n):
@@ -25,25 +32,39 @@ def _corners(n: int, fields: tuple[str, ...]) -> tuple[list[Column], Column]:
 
 def drop_nodata(cells: DataFrame) -> DataFrame:
     """Cells with a vertex without value (null or NaN) go."""
-    return cells.where(~F.exists("verts", lambda v: v["w"].isNull() | F.isnan(v["w"].cast("double"))))
+    return cells.where(~_nodata())
+
+
+def _nodata() -> Column:
+    return F.exists("verts", lambda v: v["w"].isNull() | F.isnan(v["w"].cast("double")))
 
 
-def with_interval(cells: DataFrame) -> DataFrame:
-    """w_min, w_max. Linear and bilinear interpolation take their extremes at vertices."""
+def nodata_counts(cells: DataFrame) -> DataFrame:
+    """One row, kept and nodata, of cells made with nodata=True."""
+    return cells.agg(F.count_if(~_nodata()).alias("kept"), F.count_if(_nodata()).alias("nodata"))
+
+
+def with_interval(cells: DataFrame, bounds=None) -> DataFrame:
+    """w_min, w_max. Linear and bilinear interpolation take their extremes at vertices; an interpolant
+    that leaves their range gives bounds(smallest, largest vertex value) -> (w_min, w_max) of all values."""
     values = F.transform("verts", lambda v: v["w"])
-    return cells.withColumn("w_min", F.array_min(values)).withColumn("w_max", F.array_max(values))
+    lo, hi = F.array_min(values), F.array_max(values)
+    if bounds is not None:
+        lo, hi = bounds(lo, hi)
+    return cells.withColumn("w_min", lo).withColumn("w_max", hi)
 
 
-def grid_cells(vertices: DataFrame, stride: int = 1) -> DataFrame:
-    """Rectangular cells of a vertex lattice x, y, w; a cell needs its four vertices."""
+def grid_cells(vertices: DataFrame, stride: int = 1, nodata: bool = False) -> DataFrame:
+    """Rectangular cells of a vertex lattice x, y, w; a cell needs its four vertices. Coordinates may be
+    negative. nodata: keep cells with a vertex without value, to be counted."""
     if stride > 1:
         vertices = vertices.where((F.col("x") % stride == 0) & (F.col("y") % stride == 0)).select(F.floor(F.col("x") / stride).alias("x"), F.floor(F.col("y") / stride).alias("y"), "w")
     at = lambda c, dx, dy: F.struct(F.lit(c).alias("corner"), (F.col("x") - dx).alias("ix"), (F.col("y") - dy).alias("iy"))
     spread = vertices.select("x", "y", "w", F.inline(F.array(at(0, 0, 0), at(1, 1, 0), at(2, 1, 1), at(3, 0, 1))))
     pick, whole = _corners(4, ("x", "y", "w"))
-    cells = spread.where((F.col("ix") >= 0) & (F.col("iy") >= 0)).groupBy("ix", "iy").agg(*pick).where(whole)
-    made = cells.select((F.col("iy") * ROW + F.col("ix")).alias("cell_id"), "ix", "iy", F.array("c0", "c1", "c2", "c3").alias("verts"))
-    return with_interval(drop_nodata(made))
+    cells = spread.groupBy("ix", "iy").agg(*pick).where(whole)
+    made = cells.select(grid_id().alias("cell_id"), "ix", "iy", F.array("c0", "c1", "c2", "c3").alias("verts"))
+    return with_interval(made if nodata else drop_nodata(made))
 
 
 def tin_cells(vertices: DataFrame, triangles: DataFrame) -> DataFrame:
@@ -71,7 +92,7 @@ def binned_tin(points: DataFrame, bins: int, side: int = 65536) -> DataFrame:
     at = lambda c, dx, dy: F.struct(F.lit(c).alias("corner"), (F.col("bx") - dx).alias("qx"), (F.col("by") - dy).alias("qy"))
     spread = binned.select("x", "y", "w", F.inline(F.array(at(0, 0, 0), at(1, 1, 0), at(2, 1, 1), at(3, 0, 1))))
     pick, whole = _corners(4, ("x", "y", "w"))
-    quads = spread.where((F.col("qx") >= 0) & (F.col("qy") >= 0)).groupBy("qx", "qy").agg(*pick).where(whole)
+    quads = spread.groupBy("qx", "qy").agg(*pick).where(whole)
     turn = lambda a, b, c: (F.col(f"{b}.x") - F.col(f"{a}.x")) * (F.col(f"{c}.y") - F.col(f"{a}.y")) - (F.col(f"{c}.x") - F.col(f"{a}.x")) * (F.col(f"{b}.y") - F.col(f"{a}.y"))
     reflex = (turn("c0", "c1", "c2") <= 0) | (turn("c2", "c3", "c0") <= 0)  # at c1 or c3: use their diagonal
     tri = lambda i, a, b, c: F.struct(F.lit(i).alias("half"), F.array(a, b, c).alias("verts"))
@@ -81,27 +102,25 @@ def binned_tin(points: DataFrame, bins: int, side: int = 65536) -> DataFrame:
 
 
 def voxel_cells(vertices: DataFrame) -> DataFrame:
-    """Cells of a lattice x, y, z, w with eight corners."""
+    """Cells of a lattice x, y, z, w with eight corners; an error beyond 2**20 cells from the origin."""
     at = lambda c: F.struct(F.lit(c).alias("corner"), *[(F.col(d) - (c >> i & 1)).alias(f"i{d}") for i, d in enumerate("xyz")])
     spread = vertices.select("x", "y", "z", "w", F.inline(F.array(*map(at, range(8)))))
     pick, whole = _corners(8, ("x", "y", "z", "w"))
-    cells = spread.where((F.col("ix") >= 0) & (F.col("iy") >= 0) & (F.col("iz") >= 0)).groupBy("ix", "iy", "iz").agg(*pick).where(whole)
-    made = cells.select(((F.col("iz") * 1024 + F.col("iy")) * 1024 + F.col("ix")).alias("cell_id"), "ix", "iy", "iz", F.array(*[f"c{c}" for c in range(8)]).alias("verts"))
+    cells = spread.groupBy("ix", "iy", "iz").agg(*pick).where(whole)
+    fits = F.lit(True)
+    for c in ("ix", "iy", "iz"):
+        fits = fits & F.col(c).between(-DEEP // 2, DEEP // 2 - 1)
+    cell = F.when(fits, (F.col("iz") * DEEP + F.col("iy")) * DEEP + F.col("ix")).otherwise(F.raise_error(F.lit("voxels reach beyond 2**20 cells from the origin")).cast("long"))
+    made = cells.select(cell.alias("cell_id"), "ix", "iy", "iz", F.array(*[f"c{c}" for c in range(8)]).alias("verts"))
     return with_interval(drop_nodata(made))
 
 
-def segment_cells(vertices: DataFrame, block: int = 1 << 16) -> DataFrame:
-    """Segments between the neighbouring samples of a profile x, w. Samples are dealt in blocks of x,
-    and each block also gets its successor's first sample."""
-    b = F.call_function("div", F.col("x"), F.lit(block).cast("long"))
-    own = vertices.select("x", "w", b.alias("b"))
-    heads = own.groupBy("b").agg(F.min(F.struct("x", "w")).alias("h"))
-    before = heads.withColumn("to", F.lag("b").over(W.orderBy("b")))  # a row a block
-    lent = before.where(F.col("to").isNotNull()).select(F.col("h.x").alias("x"), F.col("h.w").alias("w"), F.col("to").alias("b"))
-    line = W.partitionBy("b").orderBy("x")
-    rows = own.withColumn("own", F.lit(True)).union(lent.withColumn("own", F.lit(False)))
-    pairs = rows.withColumn("x2", F.lead("x").over(line)).withColumn("w2", F.lead("w").over(line)).where(F.col("own") & F.col("x2").isNotNull() & F.col("w").isNotNull() & F.col("w2").isNotNull())
-    return pairs.select(F.col("x").alias("cell_id"), "x", "x2", F.col("w").alias("w1"), "w2", F.least("w", "w2").alias("w_min"), F.greatest("w", "w2").alias("w_max"))
+def segment_cells(vertices: DataFrame, block_bits: int = 16) -> DataFrame:
+    """Segments between the neighbouring samples of a profile x, w (each x once). Samples are numbered
+    by one range shuffle; within blocks of places each sees the sample before it."""
+    placed = positions(vertices.select("x", "w"), ["x"])
+    pairs = with_previous(placed, ["x", "w"], block_bits).where(F.col("_before_x").isNotNull() & F.col("w").isNotNull() & F.col("_before_w").isNotNull())
+    return pairs.select(F.col("_before_x").alias("cell_id"), F.col("_before_x").alias("x"), F.col("x").alias("x2"), F.col("_before_w").alias("w1"), F.col("w").alias("w2"), F.least("_before_w", "w").alias("w_min"), F.greatest("_before_w", "w").alias("w_max"))
 
 
 def smoothed(vertices: DataFrame, passes: int) -> DataFrame:

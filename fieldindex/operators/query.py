@@ -5,13 +5,19 @@ All methods end in the same estimation: the exact part of each candidate cell.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+import numpy as np
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from ..functions import interp
 from . import itree, rangejoin
 
+#: Rank ranges that a single query hands to a scan at most; hits of a single query that are collected; rows
+#: of a query table that is sent to all tasks; folders that a batch's scan is told to read.
+MOST_RANGES, MOST_HITS, MOST_QUERIES, MOST_FOLDERS = 32, 1 << 20, 100_000, 4096
+#: Ranks of a run that meet their hits in one task.
+PART_BITS = 16
 METHODS = ("curve_runs", "cell_index", "full_scan", "value_bins", "zone_map")
 
 
@@ -22,9 +28,42 @@ def estimate(candidates: DataFrame, kind: str = "split2") -> DataFrame:
     return interp.with_parts(asked, F.col("lo"), F.col("hi"), kind, "area", None if kind == "bilinear" else "iso_len").drop("verts", "lo", "hi")
 
 
+def estimate_one(candidates: DataFrame, lo: int | None, hi: int | None, kind: str = "split2") -> DataFrame:
+    """estimate() of one query's candidates: cell_id, area, iso_len. The query's ends become columns before a
+    break of code generation (a coalesce to more parts than there are), so that the estimation's code is
+    compiled once and serves all queries, whatever their literals."""
+    end = lambda v: F.lit(None).cast("long") if v is None else F.col("rank") * 0 + v
+    asked = candidates.select(F.lit(0).alias("qid"), "cell_id", "verts", end(lo).alias("lo"), end(hi).alias("hi"))
+    return estimate(asked.coalesce(1 << 20), kind).drop("qid")
+
+
+def sent(queries: DataFrame) -> DataFrame:
+    """A query table for all tasks, if it has MOST_QUERIES rows at most; else left to Spark's own choice."""
+    return F.broadcast(queries) if queries.limit(MOST_QUERIES + 1).count() <= MOST_QUERIES else queries
+
+
 def full_scan(cells: DataFrame, queries: DataFrame) -> DataFrame:
-    """Every cell against every query. The queries are a bounded workload, sent to all tasks."""
-    return cells.join(F.broadcast(queries), interp.is_candidate(F.col("lo"), F.col("hi")))
+    """Every cell against every query."""
+    return cells.join(sent(queries), interp.is_candidate(F.col("lo"), F.col("hi")))
+
+
+def unpruned(cells: DataFrame, lo, hi) -> DataFrame:
+    """X7 for one query: the overlap test in a form that no statistics can answer, so all cells are read."""
+    w_min, w_max = F.col("w_min") + F.col("rank") * 0, F.col("w_max") + F.col("rank") * 0
+    return cells.where(interp.is_candidate(F.lit(lo).cast("long"), F.lit(hi).cast("long"), w_min, w_max))
+
+
+def merged(starts: np.ndarray, ends: np.ndarray, gap: int = 0, most: int = MOST_RANGES) -> list[tuple[int, int]]:
+    """Rank ranges that are apart by at most `gap` ranks become one; the gap grows until `most` are left."""
+    if not len(starts):
+        return []
+    o = np.argsort(starts, kind="stable")
+    a, z = starts[o], np.maximum.accumulate(ends[o])
+    while True:
+        cut = np.flatnonzero(a[1:] - z[:-1] - 1 > gap)
+        if len(cut) < most:
+            return list(zip(a[np.concatenate([[0], cut + 1])].tolist(), z[np.concatenate([cut, [len(z) - 1]])].tolist(), strict=True))
+        gap = max(1, 2 * gap)
 
 
 def merge_ranges(ranges: DataFrame) -> DataFrame:
@@ -35,17 +74,24 @@ def merge_ranges(ranges: DataFrame) -> DataFrame:
     return ranges.withColumn("_reach", reach).withColumn("_i", island).groupBy("qid", "_i").agg(F.min("ptr_start").alias("ptr_start"), F.max("ptr_end").alias("ptr_end")).drop("_i")
 
 
-def fetch(named: DataFrame, hits: DataFrame, queries: DataFrame) -> DataFrame:
-    """The cells (with run_id) of the runs hit, held against the query again."""
-    got = hits.select("qid", F.col("entry_id").alias("run_id")).join(named, "run_id").join(F.broadcast(queries), "qid")
+def fetch(named: DataFrame, hits: DataFrame, queries: DataFrame, block_bits: int | None = None) -> DataFrame:
+    """X5 for a batch: the cells (with run_id) of the runs hit (qid, entry_id, ptr_start, ptr_end), held
+    against the query again. Cells and hits meet by run and part of it, so that a long run is spread.
+    block_bits: named lies in folders rank_block of so many bits; those without a hit aren't read."""
+    if block_bits is not None:
+        b = lambda c: F.shiftright(c, block_bits)
+        due = [r.b for r in hits.select(F.explode(F.sequence(b("ptr_start"), b("ptr_end"))).alias("b")).distinct().limit(MOST_FOLDERS + 1).collect()]
+        if len(due) <= MOST_FOLDERS:
+            named = named.where(F.col("rank_block").isin(due))
+    part = lambda c: F.shiftright(c, PART_BITS)
+    spread = hits.select("qid", F.col("entry_id").alias("run_id"), F.explode(F.sequence(part("ptr_start"), part("ptr_end"))).alias("_part"))
+    got = spread.join(named.withColumn("_part", part("rank")), ["run_id", "_part"]).drop("_part").join(sent(queries), "qid")
     return got.where(interp.is_candidate(F.col("lo"), F.col("hi")))
 
 
-def fetch_ranges(cells: DataFrame, ranges: list[tuple[int, int]], lo, hi) -> DataFrame:
-    """X5 for one query: few merged rank ranges as literals, which Parquet prunes row groups by."""
-    hit = F.lit(False)
-    for a, b in ranges:
-        hit = hit | F.col("rank").between(a, b)
+def fetch_ranges(cells: DataFrame, ranges: list[tuple[int, int]], lo, hi, by: str = "rank") -> DataFrame:
+    """X5 for one query: few merged ranges as literals, which Parquet prunes row groups and pages by."""
+    hit = " OR ".join(f"{by} BETWEEN {a} AND {z}" for a, z in ranges) or "false"
     return zone_map(cells.where(hit), lo, hi)
 
 
@@ -58,14 +104,22 @@ def zone_map(cells: DataFrame, lo, hi) -> DataFrame:
     return cells
 
 
+def run_entries(runs: DataFrame) -> DataFrame:
+    return runs.withColumn("entry_id", F.col("run_id"))
+
+
+def cell_entries(cells: DataFrame) -> DataFrame:
+    return cells.select(F.col("cell_id").alias("entry_id"), "w_min", "w_max", F.col("rank").alias("ptr_start"), F.col("rank").alias("ptr_end"))
+
+
 def run_tree(runs: DataFrame, fan: int = 128) -> tuple[DataFrame, DataFrame]:
     """The tree over run intervals: entries and nodes. Built once, it serves any number of batches."""
-    return itree.pack(runs.withColumn("entry_id", F.col("run_id")), fan)
+    return itree.pack(run_entries(runs), fan)
 
 
 def cell_tree(cells: DataFrame, fan: int = 170) -> tuple[DataFrame, DataFrame]:
     """The tree with an entry for each cell."""
-    return itree.pack(cells.select(F.col("cell_id").alias("entry_id"), "w_min", "w_max", F.col("rank").alias("ptr_start"), F.col("rank").alias("ptr_end")), fan)
+    return itree.pack(cell_entries(cells), fan)
 
 
 def by_runs(named: DataFrame, runs: DataFrame, queries: DataFrame, fan: int = 128, tree: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
@@ -77,14 +131,14 @@ def by_runs(named: DataFrame, runs: DataFrame, queries: DataFrame, fan: int = 12
 def by_cells(cells: DataFrame, queries: DataFrame, fan: int = 170, tree: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
     """Through a tree with an entry for each cell, which is built unless given."""
     hits, _ = itree.search(*(tree or cell_tree(cells, fan)), queries, fan)
-    return hits.select("qid", F.col("entry_id").alias("cell_id")).join(cells, "cell_id").join(F.broadcast(queries), "qid")
+    return hits.select("qid", F.col("entry_id").alias("cell_id")).join(cells, "cell_id").join(sent(queries), "qid")
 
 
 def by_value_bins(named: DataFrame, runs: DataFrame, queries: DataFrame, bins: int = 32) -> DataFrame:
     """Run intervals and queries meet in value bins; one-sided queries need their open ends filled."""
     edges = rangejoin.equi_depth_edges(runs, "w_min", bins)
-    met = rangejoin.overlap(runs.select("run_id", "w_min", "w_max"), queries.select("qid", "lo", "hi"), edges)
-    return fetch(named, met.select("qid", F.col("run_id").alias("entry_id")), queries)
+    met = rangejoin.overlap(runs.select("run_id", "ptr_start", "ptr_end", "w_min", "w_max"), queries.select("qid", "lo", "hi"), edges)
+    return fetch(named, met.select("qid", F.col("run_id").alias("entry_id"), "ptr_start", "ptr_end"), queries)
 
 
 def closed(queries: DataFrame, w_min: int, w_max: int) -> DataFrame:
@@ -117,29 +171,42 @@ def value_query(named: DataFrame, runs: DataFrame, lo: int | None, hi: int | Non
     if method == "full_scan":
         got = full_scan(named, q)
     elif method == "zone_map":
-        got = zone_map(named, lo, hi).crossJoin(F.broadcast(q))  # a single query row
+        return estimate_one(zone_map(named, lo, hi), lo, hi, kind)
     elif method == "cell_index":
         got = by_cells(named, bounded)
     elif method == "value_bins":
         got = by_value_bins(named, runs, bounded)
     elif method == "curve_runs":
-        got = by_runs(named, runs, bounded)
+        hits, _ = itree.search(*run_tree(runs), bounded)
+        few = hits.select("ptr_start", "ptr_end").limit(MOST_HITS + 1).toArrow()
+        if len(few) > MOST_HITS:
+            got = fetch(named, hits, bounded)
+        else:  # literal ranges, which a stored field's pages are pruned by
+            return estimate_one(fetch_ranges(named, merged(*(c.to_numpy() for c in few.columns)), lo, hi), lo, hi, kind)
     else:
         raise ValueError(method)
     return estimate(got, kind).drop("qid")
 
 
-def multi_value_query(fields: dict[str, DataFrame], bands: dict[str, tuple[int | None, int | None]]) -> DataFrame:
-    """Q4: cells where every field of one mesh meets its band: cell_id and each field's own share of the
-    cell in the band, and their smallest, an upper bound of the common part."""
-    out, shares = None, []
-    for name, cells in fields.items():
-        lo, hi = (F.lit(v).cast("long") for v in bands[name])
-        own = interp.with_parts(zone_map(cells, *bands[name]).select("cell_id", "verts"), lo, hi, area="_in")
-        own = own.select("cell_id", (F.col("_in") / interp.cell_area()).alias(f"{name}_share")).where(F.col(f"{name}_share") > 0)
-        shares.append(f"{name}_share")
+def multi_value_query(fields: dict[str, DataFrame], bands: dict[str, tuple[int | None, int | None]], geometry: bool = False) -> DataFrame:
+    """Q4: the common region where every field of one mesh lies in its band, by triangles of the split that
+    are cut by one band after the other: cell_id, area (of the common part; cells without any go). geometry:
+    also tri and poly, a row for each part. Each field's candidates are found first and joined by cell."""
+    out = None
+    for i, (name, cells) in enumerate(fields.items()):
+        own = zone_map(cells, *bands[name]).select("cell_id", F.col("verts").alias(f"_v{i}"))
         out = own if out is None else out.join(own, "cell_id")
-    return out.withColumn("share", F.least(*shares) if len(shares) > 1 else F.col(shares[0]))
+    split = interp.triangles(out, tuple(f"_v{i}" for i in range(1, len(fields))), "_v0")
+    cut = interp.clipped(split, [tuple(F.lit(v).cast("long") for v in bands[name]) for name in fields]).withColumn("area", interp.polygon_area())
+    if geometry:
+        return cut.where("area > 0").select("cell_id", "tri", "poly", "area")
+    return cut.groupBy("cell_id").agg(F.sum("area").alias("area")).where("area > 0")
+
+
+def regions_of(candidates: DataFrame, lo: Column, hi: Column) -> DataFrame:
+    """The exact parts of candidate cells in [lo, hi] as polygons: cell_id, tri, poly, area."""
+    cut = interp.clipped(interp.triangles(candidates.select("cell_id", "verts")), [(lo, hi)])
+    return cut.withColumn("area", interp.polygon_area()).where(F.size("poly") >= 3)
 
 
 def value_at_points(cells: DataFrame, points: DataFrame, method: str = "split2") -> DataFrame:
@@ -169,3 +236,11 @@ def approx_regions(runs: DataFrame, lo: int, hi: int) -> DataFrame:
     """Q7: from run intervals alone: run_id, n_cells, sure (all its values lie in the band)."""
     sure = (F.col("w_min") >= lo) & (F.col("w_max") <= hi)
     return zone_map(runs, lo, hi).select("run_id", "n_cells", sure.alias("sure"))
+
+
+def approx_area(runs: DataFrame, lo: int, hi: int) -> DataFrame:
+    """Q7: one row, bounds of the answer's area from runs with the extra `area` alone: least (of runs whose
+    values all lie in the band), most (of runs that meet it)."""
+    sure = (F.col("w_min") >= lo) & (F.col("w_max") <= hi)
+    zero = lambda c: F.coalesce(c, F.lit(0.0))
+    return zone_map(runs, lo, hi).agg(zero(F.sum(F.when(sure, F.col("area")))).alias("least"), zero(F.sum("area")).alias("most"))

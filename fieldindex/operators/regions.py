@@ -16,12 +16,13 @@ def lattice_links(answers: DataFrame) -> DataFrame:
 
 
 def edge_links(cells: DataFrame) -> DataFrame:
-    """Pairs of triangles that share an edge (two corners): a, b."""
+    """Pairs a > b of triangles that share an edge (two corners); where more than two meet at one, each is
+    linked with the smallest, so that all are connected."""
     xy = F.transform("verts", lambda v: F.struct(v["x"], v["y"]))
     sides = F.array(*[F.array_sort(F.array(F.element_at(xy, i + 1), F.element_at(xy, (i + 1) % 3 + 1))) for i in range(3)])
     edges = cells.select("cell_id", F.explode(sides).alias("edge"))
-    ends = edges.groupBy("edge").agg(F.min("cell_id").alias("b"), F.max("cell_id").alias("a"))
-    return ends.where("a <> b").select("a", "b")
+    ends = edges.groupBy("edge").agg(F.collect_set("cell_id").alias("met"), F.min("cell_id").alias("b"))  # two in a mesh
+    return ends.select(F.explode("met").alias("a"), "b").where("a <> b")
 
 
 def dissolve(answers: DataFrame, links: DataFrame, rounds: int = 64) -> DataFrame:

@@ -10,6 +10,7 @@ from pyspark.sql import Window as W
 
 from ..model import CostModel, printed
 from ..operators import itree
+from ..operators.query import sent
 
 #: Bytes of a stored cell, of a run's leaf entry, of a cell's leaf entry.
 CELL_BYTES, RUN_ENTRY, CELL_ENTRY = 64, 32, 24
@@ -28,7 +29,49 @@ def time_queries(make, queries: list, warm: bool = True) -> float:
 def selectivity(answers: DataFrame, cells: DataFrame) -> DataFrame:
     """M3: by query, share of cells with an answer, in parts per million."""
     n = cells.count()
-    return answers.groupBy("qid").agg(F.count_distinct("cell_id").alias("answer_cells")).withColumn("sel_cells_ppm", F.call_function("div", F.col("answer_cells") * 1_000_000, F.lit(max(1, n)).cast("long")))
+    return answers.groupBy("qid").agg(F.count("*").alias("answer_cells")).withColumn("sel_cells_ppm", F.call_function("div", F.col("answer_cells") * 1_000_000, F.lit(max(1, n)).cast("long")))
+
+
+def area_selectivity(answers: DataFrame, total: float) -> DataFrame:
+    """M3: by query, the answer's area over the field's."""
+    return answers.groupBy("qid").agg((F.sum("area") / F.lit(total)).alias("sel_area"))
+
+
+def scans(df: DataFrame) -> tuple[DataFrame, int, int]:
+    """Run df; (its rows as an Arrow table, rows that its scans of files gave out, files they read)."""
+    rows = df.toArrow()
+    read = [0, 0]
+
+    def walk(plan) -> None:
+        kind = plan.getClass().getSimpleName()
+        if kind == "AdaptiveSparkPlanExec":
+            return walk(plan.executedPlan())
+        if kind.endswith("QueryStageExec"):
+            return walk(plan.plan())
+        if kind == "FileSourceScanExec":
+            for i, name in enumerate(("numOutputRows", "numFiles")):
+                read[i] += plan.metrics().apply(name).value()
+        below = plan.children()
+        for i in range(below.size()):
+            walk(below.apply(i))
+
+    walk(df._jdf.queryExecution().executedPlan())
+    return rows, read[0], read[1]
+
+
+class Meter:
+    """Seconds and bytes shuffled (written by stages) between its making and read()."""
+
+    def __init__(self, spark):
+        self.spark, self.began, self.before = spark, time.perf_counter(), self._bytes(spark)
+
+    @staticmethod
+    def _bytes(spark) -> int:
+        store = spark.sparkContext._jsc.sc().statusStore()
+        return sum(e.totalShuffleWrite() for e in [store.executorList(False).apply(i) for i in range(store.executorList(False).size())])
+
+    def read(self) -> tuple[float, int]:
+        return time.perf_counter() - self.began, self._bytes(self.spark) - self.before
 
 
 def data_pages(fetched: DataFrame, page_bytes: int = itree.PAGE, layout: str = "rank", buffered: bool = True) -> DataFrame:
@@ -55,7 +98,8 @@ def interval_sizes(df: DataFrame, model: CostModel | None = None) -> DataFrame:
     """M5: distribution of the interval sizes of cells or runs."""
     m = model or printed()
     s = m.size(F.col("w_min"), F.col("w_max"))
-    return df.agg(F.count("*").alias("n"), F.min(s).alias("smallest"), F.max(s).alias("largest"), F.sum(s).alias("total"))
+    at = lambda q: F.percentile_approx(s, q, 100_000)
+    return df.agg(F.count("*").alias("n"), F.min(s).alias("smallest"), F.max(s).alias("largest"), F.sum(s).alias("total"), F.avg(s).alias("mean"), at(0.5).alias("p50"), at(0.95).alias("p95"))
 
 
 def run_costs(runs: DataFrame, model: CostModel | None = None) -> DataFrame:
@@ -77,9 +121,24 @@ def precision(candidates: DataFrame, answers: DataFrame) -> DataFrame:
     return c.join(a, "qid", "left").select("qid", "candidates", (F.col("candidates") - F.coalesce("answers", F.lit(0))).alias("false_candidates"))
 
 
-def missed(scanned: DataFrame, indexed: DataFrame) -> DataFrame:
-    """M9: answers of the scan that an index missed; must be empty."""
-    return scanned.select("qid", "cell_id").join(indexed.select("qid", "cell_id"), ["qid", "cell_id"], "left_anti")
+def found_and_missed(scanned: DataFrame, indexed: DataFrame) -> DataFrame:
+    """M9: by query, cells that the scan finds, those that the index finds, and those that it misses."""
+    both = scanned.select("qid", "cell_id", F.lit(1).alias("s")).join(indexed.select("qid", "cell_id", F.lit(1).alias("i")), ["qid", "cell_id"], "full")
+    return both.groupBy("qid").agg(F.count("s").alias("scanned"), F.count("i").alias("indexed"), F.count_if(F.col("i").isNull()).alias("missed"))
+
+
+def cost_trace(named: DataFrame, model: CostModel | None = None, part_bits: int = 16) -> DataFrame:
+    """K1-K4 along each run: rank, run_id, lo, hi, si, p after each cell. A run is followed in parts of
+    2**part_bits ranks, each told what the parts before it come to, so that a long run is spread."""
+    m = model or printed()
+    cells = named.select("rank", "run_id", F.shiftright("rank", part_bits).alias("_part"), "w_min", "w_max", m.size(F.col("w_min"), F.col("w_max")).alias("size"))
+    whole = cells.groupBy("run_id", "_part").agg(F.min("w_min").alias("w_min"), F.max("w_max").alias("w_max"), F.sum("size").alias("size"))
+    ahead = W.partitionBy("run_id").orderBy("_part").rowsBetween(W.unboundedPreceding, -1)
+    before = whole.select("run_id", "_part", F.min("w_min").over(ahead).alias("w_min"), F.max("w_max").over(ahead).alias("w_max"), F.sum("size").over(ahead).alias("size")).where(F.col("size").isNotNull())
+    line = W.partitionBy("run_id", "_part").orderBy(F.col("rank").asc_nulls_first()).rowsBetween(W.unboundedPreceding, 0)
+    lo, hi = F.min("w_min").over(line), F.max("w_max").over(line)
+    both = cells.unionByName(before, allowMissingColumns=True)
+    return both.select("rank", "run_id", lo.alias("lo"), hi.alias("hi"), F.sum("size").over(line).alias("si"), m.probability(lo, hi).alias("p")).where(F.col("rank").isNotNull())
 
 
 def run_lengths(runs: DataFrame) -> DataFrame:
@@ -90,12 +149,12 @@ def run_lengths(runs: DataFrame) -> DataFrame:
 def predicted_hits(runs: DataFrame, queries: DataFrame, value_range: int, interval: int) -> DataFrame:
     """Runs that a query of the given length should touch by the access probabilities, and did."""
     p = F.least(F.lit(1.0), (F.col("w_max") - F.col("w_min") + interval) / F.lit(float(value_range + interval)))
-    did = runs.join(F.broadcast(queries), (F.col("w_min") <= F.col("hi")) & (F.col("w_max") >= F.col("lo"))).agg((F.count("*") / F.lit(float(max(1, queries.count())))).alias("measured"))
+    did = runs.join(sent(queries), (F.col("w_min") <= F.col("hi")) & (F.col("w_max") >= F.col("lo"))).agg((F.count("*") / F.lit(float(max(1, queries.count())))).alias("measured"))
     return runs.agg(F.sum(p).alias("predicted")).crossJoin(did)  # one row each
 
 
 def curve_clusters(cells: DataFrame, boxes: DataFrame) -> DataFrame:
     """By box (bid, x0, x1, y0, y1), the stretches of consecutive ranks it falls into."""
-    met = cells.join(F.broadcast(boxes), F.col("ix").between(F.col("x0"), F.col("x1")) & F.col("iy").between(F.col("y0"), F.col("y1")))
+    met = cells.join(sent(boxes), F.col("ix").between(F.col("x0"), F.col("x1")) & F.col("iy").between(F.col("y0"), F.col("y1")))
     gap = F.col("rank") - F.lag("rank").over(W.partitionBy("bid").orderBy("rank"))
     return met.select("bid", gap.alias("gap")).groupBy("bid").agg(F.sum(F.when(F.col("gap") == 1, 0).otherwise(1)).alias("clusters"))

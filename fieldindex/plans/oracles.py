@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-ROW = 1048576
+ROW = 1 << 31
 
 
 def terrain(k: int = 6, blur: int = 4, measure: str = "l_extendedprice") -> str:
@@ -166,5 +166,32 @@ def isoline(t: str, corners: tuple[str, str, str]) -> str:
     return f"(CASE WHEN {t} >= {a}.w AND {t} <= {c}.w AND {a}.w < {c}.w THEN sqrt({dx} * {dx} + {dy} * {dy}) ELSE 0.0 END)"
 
 
+def split_polygons(source: str, fields: tuple[str, ...] = ("",), name: str = "po0") -> str:
+    """Unit rectangles (ix, iy and w0..w3 with a suffix for each field) as rows of two triangles."""
+    corner = lambda i, dx, dy: "{'x': CAST(ix + %d AS DOUBLE), 'y': CAST(iy + %d AS DOUBLE), %s}" % (dx, dy, ", ".join(f"'v{n}': CAST(w{i}{f} AS DOUBLE)" for n, f in enumerate(fields)))
+    a, b, c, d = corner(0, 0, 0), corner(1, 1, 0), corner(2, 1, 1), corner(3, 0, 1)
+    return f"{name} AS (SELECT * EXCLUDE (poly), poly FROM (SELECT *, 0 AS tri, [{a}, {b}, {c}] AS poly FROM {source} UNION ALL SELECT *, 1, [{a}, {c}, {d}] FROM {source}))"
+
+
+def clipped(bands: list[tuple[str, str]], fields: int = 1, source: str = "po") -> str:
+    """Polygons {source}0 cut by half-planes of value: {source} has what is left."""
+    out, n = [], 0
+    for f, band in enumerate(bands):
+        for end, sign in zip(band, ("", "-"), strict=True):
+            p, q = "poly[i + 1]", "poly[(i + 1) % len(poly) + 1]"
+            over = lambda c: f"({sign}({c}.v{f} - {end}))"  # noqa: E731, B023
+            share = f"({over(p)} / ({over(p)} - {over(q)}))"
+            mix = "{" + ", ".join(f"'{k}': {p}.{k} + ({q}.{k} - {p}.{k}) * {share}" for k in ("x", "y", *[f"v{j}" for j in range(fields)])) + "}"
+            out.append(f"{source}{n + 1} AS (SELECT * REPLACE (flatten(list_transform(range(len(poly)), lambda i: list_concat(CASE WHEN {over(p)} >= 0 THEN [{p}] ELSE [] END, CASE WHEN {over(p)} * {over(q)} < 0 THEN [{mix}] ELSE [] END))) AS poly) FROM {source}{n})")
+            n += 1
+    return ",\n".join(out) + f",\n {source} AS (SELECT *, CASE WHEN len(poly) >= 3 THEN abs(list_sum(list_transform(range(len(poly)), lambda i: poly[i + 1].x * poly[(i + 1) % len(poly) + 1].y - poly[(i + 1) % len(poly) + 1].x * poly[i + 1].y))) / 2 ELSE 0.0 END AS area FROM {source}{n})"
+
+
+def many_queries(steps: tuple[int, ...], n: int, source: str) -> str:
+    """q: n queries of each interval length, numbered on."""
+    own = [queries(pm, n, source, f"q{i}", i * n) for i, pm in enumerate(steps)]
+    return ",\n".join(own) + ", q AS (" + " UNION ALL ".join(f"SELECT * FROM q{i}" for i in range(len(steps))) + ")"
+
+
 def with_(*parts: str, then: str) -> str:
     return "WITH RECURSIVE " + ",\n".join(parts) + "\n" + then

@@ -27,10 +27,5 @@ def sweep(spark: SparkSession, w_min: int, w_max: int, n: int = 200, steps: tupl
     return out
 
 
-def one(spark: SparkSession, lo: int | None, hi: int | None) -> DataFrame:
-    """A single query; an open end is null."""
-    return spark.createDataFrame([(0, 0, lo, hi)], "qid int, qinterval_pm int, lo long, hi long")
-
-
 def literal(lo, hi) -> tuple[Column, Column]:
     return F.lit(lo).cast("long"), F.lit(hi).cast("long")

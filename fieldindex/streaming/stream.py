@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..operators.query import sent
+
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
 
@@ -38,7 +40,7 @@ def once(events: DataFrame, late: str = "1 hour") -> DataFrame:
 def watch(values: DataFrame, standing: DataFrame) -> DataFrame:
     """Which standing value queries (qid, lo, hi; a bounded table) each new sample satisfies."""
     cents = F.round(F.col("value") * 100).cast("long")
-    return values.withColumn("w", cents).join(F.broadcast(standing), (F.col("w") >= F.col("lo")) & (F.col("w") <= F.col("hi"))).select("qid", "event_id", "user_id", "ts", "w")
+    return values.withColumn("w", cents).join(sent(standing), (F.col("w") >= F.col("lo")) & (F.col("w") <= F.col("hi"))).select("qid", "event_id", "user_id", "ts", "w")
 
 
 def last_values(events: DataFrame) -> DataFrame:

@@ -49,7 +49,7 @@ def named(spark):
 def test_worked_example_and_ties():
     m = model.worked_example()
     lo, hi = [20, 21, 25, 28, 38], [30, 30, 35, 40, 50]
-    assert subfields.fold(lo, hi, m)[0] == [0, 4] and subfields.fold(lo, hi, model.printed())[0] == [0, 4]
+    assert all(subfields.fold(lo, hi, subfields.CostRule(x))[0] == [0, 4] for x in (m, model.printed()))
     assert not m.lowers(0, 0, 1, 1, 1)  # 1/1 and 2/2 tie: a tie cuts
     assert m.size(7, 7) == 1
 
@@ -65,14 +65,47 @@ def test_exact_runs_do_not_depend_on_blocks(spark, kind):
     for bits in (3, 6, 20):
         got = subfields.curve_runs(ranked(spark, lo, hi).repartition(5), m, block_bits=bits)
         assert sorted(r.run_id for r in got.select("run_id").distinct().collect()) == want
+        limited = subfields.threshold_runs(ranked(spark, lo, hi), 25, block_bits=bits)
+        assert sorted(r.run_id for r in limited.select("run_id").distinct().collect()) == subfields.fold(lo.tolist(), hi.tolist(), subfields.ThresholdRule(25))[0]
+        assert limited.count() == n
     if kind == "constant":
         assert want == [0]
 
 
+def test_super_runs_do_not_depend_on_blocks(spark):
+    rng = np.random.default_rng(9)
+    lo = np.cumsum(rng.integers(-3, 4, 900))
+    m = model.printed()
+    runs = tables.written(subfields.summarise(subfields.curve_runs(ranked(spark, lo, lo + rng.integers(0, 6, 900)))), "t")
+    rows = sorted(runs.collect(), key=lambda r: r.ptr_start)
+    cuts = subfields.fold([r.w_min for r in rows], [r.w_max for r in rows], subfields.CostRule(m), [r.si for r in rows])[0]
+    want = {r.run_id: rows[max(c for c in cuts if c <= i)].ptr_start for i, r in enumerate(rows)}
+    for bits in (2, 4, 20):
+        assert {r.run_id: r.super_id for r in subfields.super_runs(runs, m, block_bits=bits).collect()} == want
+    two = subfields.super_runs(runs, m, levels=2, block_bits=3)
+    assert two.count() == len(rows) and {r.super_id for r in two.collect()} < set(want.values())
+
+
 def test_huge_heights_stay_exact():
     m, big = model.printed(), 1 << 61
     lo, hi = [0, 1, big, 5], [3, big, big + 9, 7]
-    assert subfields.fold(lo, hi, m)[0] == plain_runs(lo, hi, m)
+    assert subfields.fold(lo, hi, subfields.CostRule(m))[0] == plain_runs(lo, hi, m)
+    many = np.array(lo * 400, np.int64), np.array(hi * 400, np.int64)  # products pass 64 bits: no lanes
+    assert subfields.lanes(*many, subfields.CostRule(m))[0].tolist() == plain_runs(lo * 400, hi * 400, m)
+
+
+@pytest.mark.parametrize("kind", ["walk", "noise", "constant", "steps"])
+def test_lanes_equal_one_pass(kind):
+    rng = np.random.default_rng(13)
+    n = 5003
+    lo = {"walk": np.cumsum(rng.integers(-3, 4, n)), "noise": rng.integers(0, 900, n), "constant": np.zeros(n, int), "steps": np.arange(n) // 900 * 50}[kind]
+    hi = lo + (0 if kind == "constant" else rng.integers(0, 6, n))
+    for rule in (subfields.CostRule(model.printed()), subfields.ThresholdRule(25)):
+        for lane in (16, 256):
+            cuts, end = subfields.lanes(lo, hi, rule, None, lane)
+            want, state, _ = subfields.fold(lo.tolist(), hi.tolist(), rule)
+            assert cuts.tolist() == want and end == state
+    assert subfields.lanes(lo, hi, subfields.CostRule(model.printed()))[0].tolist() == plain_runs(lo.tolist(), hi.tolist(), model.printed())
 
 
 def test_block_and_sql_runs_agree(spark):
@@ -121,7 +154,8 @@ def test_methods_give_the_same_answers(spark, named):
     want = {tuple(r) for r in query.full_scan(named, q).where("lo <= hi").select("qid", "cell_id").collect()}
     for got in (query.by_runs(named, runs, q, 4), query.by_cells(named, q, 4), query.by_value_bins(named, runs, q, 7)):
         assert {tuple(r) for r in got.where("lo <= hi").select("qid", "cell_id").collect()} == want
-    assert measures.missed(query.full_scan(named, q), query.by_runs(named, runs, q)).isEmpty()
+    told = measures.found_and_missed(query.full_scan(named, q), query.by_runs(named, runs, q)).collect()
+    assert len(told) > 20 and all(r.missed == 0 and r.scanned == r.indexed > 0 for r in told)
     for a, b in ((lo + 30, lo + 60), (None, lo + 50), (hi - 40, None)):
         sets = [{(r.cell_id, round(r.area, 9)) for r in query.value_query(named, runs, a, b, m).collect()} for m in (*query.METHODS, "auto")]
         assert all(s == sets[0] for s in sets)
@@ -183,6 +217,12 @@ def test_tree_and_dynamic_tree_find_the_same(spark, named):
     for r in q.collect():
         want = {x.run_id for x in rows if x.w_min <= r.hi and x.w_max >= r.lo}
         assert got.get(r.qid, set()) == want == set(tree.search(r.lo, r.hi)[0])
+        held = itree.HeldTree(placed, nodes, 4)
+        assert {int(a) for a in held.search(r.lo, r.hi)[0]} == {x.ptr_start for x in rows if x.run_id in want}
+        assert sum(held.leaves(r.lo, r.hi)[2]) == sum(v.n for v in visits.collect() if v.qid == r.qid) or not want
+        held.kept = None  # as for a tree whose entries aren't held
+        assert {int(a) for a in held.search(r.lo, r.hi)[0]} == {x.ptr_start for x in rows if x.run_id in want}
+    assert held.search(lo, hi, most=1) is None
     top = nodes.agg(F.max("level")).first()[0]
     assert 4 ** top < len(rows) <= 4 ** (top + 1) and visits.count() > 0
     assert tree.height > 1
@@ -236,8 +276,19 @@ def test_fractal_range_follows_roughness(spark):
 def test_stored_field(spark, named, tmp_path):
     cells = named.select("cell_id", "ix", "iy", "verts", "w_min", "w_max")
     path = f"file://{tmp_path}/field"
-    storage.write_field(cells, path, model.FieldMeta(4, 0, 400))
+    storage.write_field(cells, path, model.FieldMeta(4, 0, 400), block_bits=6, page_rows=16, cell_tree=True)
     f = storage.read_field(spark, path)
+    lo, hi = named.agg(F.min("w_min"), F.max("w_max")).first()
+    for a, b in ((lo, lo), (lo + 90, lo + 90), (lo + 40, lo + 70), (None, lo + 20), (hi - 9, None), (hi + 5, hi + 9)):
+        sets = {m: {(r.cell_id, round(r.area, 9), round(r.iso_len, 9)) for r in f.value_query(a, b, m).collect()} for m in ("curve_runs", "cell_index", "zone_map", "full_scan")}
+        assert all(v == sets["full_scan"] for v in sets.values())
+    rows = {m: measures.scans(f.candidates(lo + 5, lo + 5, m))[1] for m in ("curve_runs", "full_scan")}
+    assert rows["full_scan"] == 256 and 0 < rows["curve_runs"] <= 64  # a few pages of sixteen cells
+    q = workload.value_queries(spark, lo, hi, 30, 10)
+    want = {tuple(r) for r in query.full_scan(named, q).select("qid", "cell_id").collect()}
+    assert {tuple(r) for r in f.batch(q).select("qid", "cell_id").collect()} == want
+    few = f.batch(q.where(f"lo < {lo + 12}").limit(1))._jdf.queryExecution().optimizedPlan().toString()
+    assert "rank_block" in few
     f.register("hill")
     assert f.meta.bits == 4 and spark.sql("select count(*) n from hill_cells").first().n == 256
     assert sorted(r.run_id for r in f.runs.collect()) == sorted(r.run_id for r in named.select("run_id").distinct().collect())
@@ -281,3 +332,64 @@ def test_streams_equal_batches(spark, tmp_path):
     last = {r.user_id: (r.micros, r.value) for r in stream.drain(stream.last_values(source), "last", "update").collect()}
     want = {r.user_id: (r.m, r.value) for r in events.groupBy("user_id").agg(F.max_by("value", F.struct("ts", "event_id")).alias("value"), F.unix_micros(F.max("ts")).alias("m")).collect()}
     assert last == want
+
+
+def test_common_region_by_sampling(spark, named):
+    """The area where two fields lie in their bands, against a fine grid of points in each triangle."""
+    rng = np.random.default_rng(21)
+    other = spark.createDataFrame([(x, y, int(rng.integers(0, 60))) for x in range(17) for y in range(17)], "x long, y long, w long")
+    fields_ = {"a": named, "b": mesh.grid_cells(other)}
+    bands = {"a": (60, 140), "b": (None, 30)}
+    got = {r.cell_id: r.area for r in query.multi_value_query(fields_, bands).collect()}
+    verts = {k: {r.cell_id: [v.w for v in r.verts] for r in c.collect()} for k, c in fields_.items()}
+    n = 60
+    u, t = np.meshgrid((np.arange(n) + 0.5) / n, (np.arange(n) + 0.37) / n)
+
+    def at(w):
+        return np.where(t <= u, w[0] + u * (w[1] - w[0]) + t * (w[2] - w[1]), w[0] + u * (w[2] - w[3]) + t * (w[3] - w[0]))
+
+    for c in verts["a"]:
+        a, b = at(verts["a"][c]), at(verts["b"][c])
+        share = ((a >= 60) & (a <= 140) & (b <= 30)).mean()
+        assert abs(share - got.get(c, 0.0)) < 0.04
+    parts = query.multi_value_query(fields_, bands, geometry=True).groupBy("cell_id").agg(F.sum("area").alias("area")).collect()
+    assert {r.cell_id: round(r.area, 9) for r in parts} == {c: round(a, 9) for c, a in got.items()}
+
+
+def test_polygons_lines_and_closed_forms_agree(named):
+    lo, hi = named.agg(F.min("w_min"), F.max("w_max")).first()
+    a = (lo + hi) // 2
+    parts = query.regions_of(named, *workload.literal(a - 20, a + 20)).groupBy("cell_id").agg(F.sum("area").alias("got"))
+    both = named.select("cell_id", interp.area_in_band(*workload.literal(a - 20, a + 20)).alias("want")).join(parts, "cell_id", "left")
+    assert both.where(F.abs(F.col("want") - F.coalesce("got", F.lit(0.0))) > 1e-9).isEmpty()
+    lines = interp.isoline_segments(named.select("cell_id", "verts"), F.lit(a)).groupBy("cell_id").agg(F.sum(F.hypot(F.col("x1") - F.col("x0"), F.col("y1") - F.col("y0"))).alias("got"))
+    both = named.select("cell_id", interp.isoline_length(F.lit(a)).alias("want")).join(lines, "cell_id", "left")
+    assert both.where(F.abs(F.col("want") - F.coalesce("got", F.lit(0.0))) > 1e-9).isEmpty()
+
+
+def test_lattices_at_their_limits(spark):
+    v = lambda x0: spark.createDataFrame([(x0 + i, j, i + j) for i in range(3) for j in (-1, 0, 1)], "x long, y long, w long")
+    assert mesh.grid_cells(v(-2)).count() == 4 and order.along_curve(mesh.grid_cells(v(-2)), 2).select("hkey").distinct().count() == 4
+    with pytest.raises(Exception, match="beyond"):
+        mesh.grid_cells(v((1 << 30) - 1)).collect()
+    with pytest.raises(ValueError, match="bits"):
+        order.along_curve(mesh.grid_cells(v(9)), 3)
+
+
+def test_segments_meet_across_blocks(spark):
+    v = spark.createDataFrame([(i * i, i % 5) for i in range(100)], "x long, w long")
+    got = sorted((r.x, r.x2) for r in mesh.segment_cells(v, block_bits=3).collect())
+    assert got == [(i * i, (i + 1) ** 2) for i in range(99)]
+
+
+def test_triangle_files_and_updates(spark, tmp_path):
+    (tmp_path / "t.csv").write_text("tid,v0,v1,v2\n5,0,1,2\n")
+    v = spark.createDataFrame([(0, 0, 0, 1), (1, 4, 0, 2), (2, 0, 4, 9)], "vid long, x long, y long, w long")
+    cell = mesh.tin_cells(v, tables.triangle_file(spark, f"{tmp_path}/t.csv")).first()
+    assert (cell.cell_id, cell.w_min, cell.w_max) == (5, 1, 9)
+    at = interp.value_at(F.lit(1.0), F.lit(1.0), "linear")
+    assert mesh.tin_cells(v, tables.triangle_file(spark, f"{tmp_path}/t.csv")).select(at.alias("w")).first().w == 3.25
+    spark.createDataFrame([(1, "2024-01-01 00:00:00", 3, "a", 2.5, "{}"), (1, "2024-01-01 00:00:00", 3, "a", 2.5, "{}")], "event_id long, ts string, user_id long, event_type string, value double, props string").selectExpr("event_id", "cast(ts as timestamp) ts", "user_id", "event_type", "value", "props").write.parquet(f"file://{tmp_path}/e")
+    seen = []
+    stream.apply_updates(stream.once(stream.read_events(spark, f"file://{tmp_path}/e")), lambda batch, epoch: seen.append(batch.count()), f"file://{tmp_path}/c").awaitTermination()
+    assert sum(seen) == 1
