@@ -1,12 +1,17 @@
 """Web archives through a chunked record table.
 
-A record table row is (record_id, chunk_no, chunk): an oversized payload is many rows, in order, and no
-step after the chunking holds more than one chunk of it. Digests are carried from chunk to chunk. Archives
-are standard WARC/1.1 files of one gzip member per record, split into runs that tasks read independently.
+The record table is made once, in the scan of the source: its rows are (row_key, chunk_no, chunk), files of
+small compressed batches in the shared folder, and a running SHA-256 and size are carried from chunk to
+chunk, over batch borders. What leaves that scan is a row for each record without its payload: where its
+chunks lie, digest and size. Repeats are found and joined on these alone; a payload never takes part in a
+join, sort or shuffle. Archives are written by tasks that read the chunks of their records one after the
+other: standard WARC/1.1 files of one gzip member per record, split into runs that tasks read independently.
 
 Defined results: a null payload is empty; a record with a null id is archived with a null id and can be a
-revisit but never the target of one; rows repeated with the same id and payload are each archived, as
-response if theirs is the smallest id; an empty table gives no archives and no rows.
+revisit but never the target of one; rows repeated with the same id and payload are each archived under
+record ids of their own, all as response if theirs is the smallest id (revisits refer to the first of them);
+equal payloads of different ids go to the smallest, so there are no ties; an empty table gives no archives
+and no rows; other columns of the source are not read, whatever their names.
 """
 
 from __future__ import annotations
@@ -20,61 +25,114 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ._shared import PublishedFile, discard, filesystem, scratch, table, utf8, written
+from ._shared import PublishedFile, discard, filesystem, remove, scratch, table, utf8, written
 
-#: Bytes of a chunk; of a run of records that one task reads; of an archive file.
-CHUNK, RUN, FILE = 1 << 18, 16 << 20, 256 << 20
+#: Bytes of a chunk; of a batch of chunks; of a run of records that one task reads; of an archive or chunk
+#: file; of payloads that one task archives.
+CHUNK, BATCH, RUN, FILE, TASK = 1 << 18, 1 << 20, 16 << 20, 256 << 20, 128 << 20
 #: Payloads from this size on are stored once.
 MIN_SHARED = 100
 DATE = "2024-01-01T00:00:00Z"
+_CHUNK = pa.schema([("row_key", pa.int64()), ("chunk_no", pa.int32()), ("chunk", pa.binary())])
 
 
-def chunked(records: DataFrame, keep: list[str], payload: Column, chunk: int = CHUNK, skip: Column | None = None) -> DataFrame:
-    """keep columns + chunk_no int, chunks int, chunk binary: a row for each chunk of each record, in order
-    within its partition. An empty payload, or one of a row where skip holds, is one empty chunk."""
-    body = payload if skip is None else F.when(skip, F.lit(b"")).otherwise(payload)
-    cut = records.select(*keep, body.alias("_body")).withColumn("_n", F.greatest(F.lit(1), F.ceil(F.octet_length("_body") / chunk)).cast("int"))
-    rows = cut.select(*keep, "_body", "_n", F.explode(F.sequence(F.lit(0), F.col("_n") - 1)).alias("chunk_no"))
-    return rows.select(*keep, "chunk_no", F.col("_n").alias("chunks"), F.substring("_body", F.col("chunk_no") * chunk + 1, F.lit(chunk)).alias("chunk"))
+HEADER = "file string, batch int, row int, row_key long, record_id long, url string, chunks int, payload_bytes long, payload_digest string"
 
 
-def digests(chunks: DataFrame) -> DataFrame:
-    """(record_id, chunk_no, chunks, chunk) -> record_id, payload_bytes, payload_digest (SHA-256, hex).
-    The running digest of the record in progress crosses batch borders."""
+def chunk_rows(records: DataFrame, payload: Column, keep: list[str], chunk: int = CHUNK) -> DataFrame:
+    """keep columns + chunk_no, chunks, chunk: a row for each chunk of each record, in order; an empty payload
+    is one empty chunk. A payload is cut once and leaves the plan with the cutting."""
+    n = F.greatest(F.lit(1), F.ceil(F.octet_length(payload) / chunk)).cast("int")
+    cut = F.transform(F.sequence(F.lit(0), n - 1), lambda i: F.substring(payload, i * chunk + 1, F.lit(chunk)))
+    return records.select(*keep, n.alias("chunks"), F.posexplode(cut).alias("chunk_no", "chunk")).select(*keep, "chunk_no", "chunks", "chunk")
+
+
+def record_table(records: DataFrame, root: str, payload: Column, chunk: int = CHUNK, file_bytes: int = FILE, batch_bytes: int = BATCH) -> DataFrame:
+    """Write the chunks of records (record_id, url) under root, with a row key for each record, and return
+    the table of records, HEADER. Digests are carried from chunk to chunk."""
 
     def run(batches):
-        live, size = hashlib.sha256(), 0
+        task = TaskContext.get()
+        key, made, out, writer = task.partitionId() << 33, 0, None, None
+        rows: list[tuple] = []  # chunks that aren't written yet
+        held = batch = 0
+        options = pa.ipc.IpcWriteOptions(compression="lz4")
+
+        def flush():
+            nonlocal rows, held, batch
+            if rows:
+                writer.write_batch(pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(_CHUNK.types)], schema=_CHUNK))
+                rows, held, batch = [], 0, batch + 1
+
         for b in batches:
-            ids, sizes, out = [], [], []
-            for rid, no, n, data in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
+            done = []
+            for rid, url, no, n, data in zip(*(b.column(i) for i in range(5)), strict=True):
+                rid, url, no, n, data = rid.as_py(), url.as_py(), no.as_py(), n.as_py(), data.as_buffer()
                 if no == 0:
-                    live, size = hashlib.sha256(), 0
+                    if out is None:
+                        out, batch = PublishedFile(root, f"chunks-{task.partitionId():06d}-{task.taskAttemptId()}-{made:04d}.arrow"), 0
+                        writer, made = pa.ipc.new_file(out.out, _CHUNK, options=options), made + 1
+                    live, size, at = hashlib.sha256(), 0, (batch, len(rows))
+                    key += 1
                 live.update(data)
-                size += len(data)
+                size += data.size
+                rows.append((key, no, data.to_pybytes()))
+                held += data.size
+                if held >= batch_bytes:
+                    flush()
                 if no == n - 1:
-                    ids.append(rid), sizes.append(size), out.append(live.hexdigest())
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(sizes, pa.int64()), pa.array(out, pa.string())], ["record_id", "payload_bytes", "payload_digest"])
-
-    return chunks.select("record_id", "chunk_no", "chunks", "chunk").mapInArrow(run, "record_id long, payload_bytes long, payload_digest string")
+                    done.append((out.final.rpartition("/")[2], *at, key, rid, url, n, size, live.hexdigest()))
+                    if out.out.tell() >= file_bytes:
+                        flush()
+                        writer.close()
+                        out.close()
+                        out = None
+            yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in done], t) for i, t in enumerate((pa.string(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.string(), pa.int32(), pa.int64(), pa.string()))], [f.split()[0] for f in HEADER.split(", ")])
+        if out is not None:
+            flush()
+            writer.close()
+            out.close()
 
+    cut = chunk_rows(records, payload, ["record_id", "url"], chunk)
+    return written(cut.mapInArrow(run, HEADER), "warc-records")
 
-def shared_payloads(digested: DataFrame, min_shared: int = MIN_SHARED) -> DataFrame:
-    """Rows that repeat another's payload: record_id, payload_digest, refers_to (smallest id with it)."""
-    firsts = written(
-        digested.where(F.col("payload_bytes") >= min_shared).groupBy("payload_digest")
-        .agg(F.count("*").alias("n"), F.min("record_id").alias("refers_to"))
-        .where((F.col("n") > 1) & F.col("refers_to").isNotNull()).select("payload_digest", "refers_to"),
-        "warc-firsts",
-    )
-    again = digested.where(F.col("payload_bytes") >= min_shared).join(firsts, "payload_digest").where(~F.col("record_id").eqNullSafe(F.col("refers_to")))
-    out = written(again.select("record_id", "payload_digest", "refers_to").distinct(), "warc-again")
-    discard(firsts)
-    return out
 
+class _Chunks:
+    """Payloads of a chunk file, read a batch at a time."""
 
-def _header(rid, url, kind, refers, digest, size) -> tuple[bytes, bytes]:
-    """WARC header up to its length field, and the HTTP head of the block."""
-    named = uuid.uuid5(uuid.NAMESPACE_URL, f"record:{rid}:{digest}")
+    def __init__(self, root: str, name: str):
+        fs, base = filesystem(root)
+        self.name, self.file = name, fs.open_input_file(f"{base}/{name}")
+        self.reader, self.at, self.rows = pa.ipc.open_file(self.file), None, None
+
+    def of(self, batch: int, row: int, key: int, n: int):
+        """The n chunks of a record that begins there."""
+        for no in range(n):
+            if self.at != batch:
+                self.at, self.rows = batch, self.reader.get_batch(batch)
+            if row >= self.rows.num_rows:
+                batch, row = batch + 1, 0
+                self.at, self.rows = batch, self.reader.get_batch(batch)
+            if self.rows.column(0)[row].as_py() != key or self.rows.column(1)[row].as_py() != no:
+                raise ValueError(f"chunk {no} of record {key} isn't where it was written")
+            yield self.rows.column(2)[row].as_py()
+            row += 1
+
+
+def typed(headers: DataFrame, min_shared: int = MIN_SHARED) -> DataFrame:
+    """headers + refers_to, target (id and row key of the first record with the same payload; null for
+    responses). Works on keys and digests alone."""
+    shared = headers.where((F.col("payload_bytes") >= min_shared) & F.col("record_id").isNotNull())
+    firsts = shared.groupBy("payload_digest").agg(F.min(F.struct("record_id", "row_key")).alias("first"))
+    met = headers.join(firsts, "payload_digest", "left")
+    again = F.col("first").isNotNull() & (F.col("payload_bytes") >= min_shared) & ~F.col("record_id").eqNullSafe(F.col("first.record_id"))
+    return met.select(*headers.columns, F.when(again, F.col("first.record_id")).alias("refers_to"), F.when(again, F.col("first.row_key")).alias("target"))
+
+
+def _header(key, rid, url, refers, target, digest, size) -> tuple[bytes, bytes]:
+    """WARC header up to its length field, and the HTTP head of the block. Row keys tell records apart."""
+    kind = "response" if target is None else "revisit"
+    named = uuid.uuid5(uuid.NAMESPACE_URL, f"record:{key}:{digest}")
     head = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: %d\r\n\r\n" % size
     lines = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: <urn:uuid:{named}>", f"WARC-Date: {DATE}",
              "WARC-Target-URI: " + "".join(c if " " < c < "\x7f" else "".join(f"%{x:02X}" for x in c.encode()) for c in (url or "urn:none")),
@@ -82,19 +140,19 @@ def _header(rid, url, kind, refers, digest, size) -> tuple[bytes, bytes]:
     if rid is not None:
         lines.append(f"X-Record-Key: {rid}")
     if kind == "revisit":
-        first = uuid.uuid5(uuid.NAMESPACE_URL, f"record:{refers}:{digest}")
+        first = uuid.uuid5(uuid.NAMESPACE_URL, f"record:{target}:{digest}")
         lines += ["WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"WARC-Refers-To: <urn:uuid:{first}>", f"X-Refers-To-Key: {refers}"]
     block = len(head) + (size if kind == "response" else 0)
     return "\r\n".join([*lines, f"Content-Length: {block}", "", ""]).encode(), head
 
 
-def write_archives(chunks: DataFrame, root: str, file_bytes: int = FILE, run_bytes: int = RUN) -> DataFrame:
-    """Write record chunks (record_id, url, record_type, refers_to, payload_digest, payload_bytes, chunk_no,
-    chunks, chunk; a record's rows in order in one partition) as .warc.gz files under root.
-    Returns the run table: file, start, length, records."""
+def write_archives(records: DataFrame, chunks_root: str, root: str, file_bytes: int = FILE, run_bytes: int = RUN, tasks: int = 1) -> DataFrame:
+    """Write typed records as .warc.gz files under root, their payloads from the chunk files. Records are
+    dealt by where their chunks lie, so that tasks read on. Returns the run table: file, start, length,
+    records."""
 
     def run(batches):
-        part, made, out, pack = TaskContext.get().partitionId(), 0, None, None
+        part, made, out, source = TaskContext.get().partitionId(), 0, None, None
         runs: list[tuple[str, int, int, int]] = []
         start = records = 0
 
@@ -105,31 +163,34 @@ def write_archives(chunks: DataFrame, root: str, file_bytes: int = FILE, run_byt
             start, records = out.at, 0
 
         for b in batches:
-            for rid, url, kind, refers, digest, size, no, n, data in zip(*(b.column(i).to_pylist() for i in range(9)), strict=True):
+            for name, batch, row, key, rid, url, n, size, digest, refers, target in zip(*(b.column(i).to_pylist() for i in range(11)), strict=True):
                 if out is None:
                     out, start, records = PublishedFile(root, f"part-{part:06d}-{made:04d}.warc.gz"), 0, 0
                     made += 1
-                if no == 0:
-                    pack = zlib.compressobj(4, zlib.DEFLATED, 31)
-                    lines, head = _header(rid, url, kind, refers, digest, size)
-                    out.write(pack.compress(lines + head))
-                out.write(pack.compress(data))
-                if no == n - 1:
-                    out.write(pack.compress(b"\r\n\r\n") + pack.flush())
-                    records += 1
-                    if out.at - start >= run_bytes:
-                        cut()
-                    if out.at >= file_bytes:
-                        cut()
-                        out.close()
-                        out = None
+                pack = zlib.compressobj(4, zlib.DEFLATED, 31)
+                lines, head = _header(key, rid, url, refers, target, digest, size)
+                out.write(pack.compress(lines + head))
+                if target is None and size:
+                    if source is None or source.name != name:
+                        source = _Chunks(chunks_root, name)
+                    for data in source.of(batch, row, key, n):
+                        out.write(pack.compress(data))
+                out.write(pack.compress(b"\r\n\r\n") + pack.flush())
+                records += 1
+                if out.at - start >= run_bytes:
+                    cut()
+                if out.at >= file_bytes:
+                    cut()
+                    out.close()
+                    out = None
         if out is not None:
             cut()
             out.close()
         yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in runs], t) for i, t in enumerate((pa.string(), pa.int64(), pa.int64(), pa.int64()))], ["file", "start", "length", "records"])
 
-    cols = ["record_id", "url", "record_type", "refers_to", "payload_digest", "payload_bytes", "chunk_no", "chunks", "chunk"]
-    return written(chunks.select(*cols).mapInArrow(run, "file string, start long, length long, records long"), "warc-runs")
+    place = ["file", "batch", "row"]
+    dealt = records.select(*[f.split()[0] for f in HEADER.split(", ")], "refers_to", "target").repartitionByRange(tasks, *place).sortWithinPartitions(*place)
+    return written(dealt.mapInArrow(run, "file string, start long, length long, records long"), "warc-runs")
 
 
 class _Run:
@@ -233,18 +294,15 @@ def read_archives(runs: DataFrame, root: str, payloads: bool = False) -> DataFra
     return runs.repartition(max(1, runs.sparkSession.sparkContext.defaultParallelism)).mapInArrow(run, schema)
 
 
-def archive(records: DataFrame, root: str, key: str = "page_id", url: str = "url", payload: str = "html") -> DataFrame:
+def archive(records: DataFrame, root: str, key: str = "page_id", url: str = "url", payload: str = "html", chunk: int = CHUNK) -> DataFrame:
     """Archive a table of payloads with shared payloads stored once; returns the run table."""
+    spark, chunks_root = records.sparkSession, scratch(records.sparkSession, "warc-chunks")
     rows = records.select(F.col(key).cast("long").alias("record_id"), F.col(url).cast("string").alias("url"), utf8(payload).alias("payload"))
-    digested = written(digests(chunked(rows, ["record_id"], F.col("payload"))), "warc-digests")
-    again = shared_payloads(digested)
-    full = rows.withColumn("payload_digest", F.sha2("payload", 256)).withColumn("payload_bytes", F.octet_length("payload").cast("long"))
-    told = again.select(F.col("record_id").alias("_r"), F.col("payload_digest").alias("_d"), "refers_to")
-    joined = full.join(told, full.record_id.eqNullSafe(told._r) & (full.payload_digest == told._d), "left")
-    typed = joined.withColumn("record_type", F.when(F.col("refers_to").isNull(), "response").otherwise("revisit"))
-    keep = ["record_id", "url", "record_type", "refers_to", "payload_digest", "payload_bytes"]
-    runs = write_archives(chunked(typed, keep, F.col("payload"), skip=F.col("record_type") == "revisit"), root)
-    discard(digested, again)
+    headers = record_table(rows, chunks_root, F.col("payload"), chunk)
+    total = headers.agg(F.sum("payload_bytes")).first()[0] or 0
+    runs = write_archives(typed(headers), chunks_root, root, tasks=max(spark.sparkContext.defaultParallelism, -(-total // TASK)))
+    discard(headers)
+    remove(spark, chunks_root)
     return runs
 
 

@@ -1,7 +1,10 @@
 """Held-out accuracy of the fitted scores, WARC round trips and the pipeline's edges."""
 
+import hashlib
+
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from fieldindex.llm import quality, toxicity, warc
@@ -69,10 +72,39 @@ def test_warc_round_trip_of_chunks(spark):
         kind = "revisit" if t == big and i != 3 else "response"
         assert b"".join(texts[(i, kind)]) == (b"" if kind == "revisit" else (t or "").encode())
     assert {(r.record_id, r.refers_to) for r in back if r.record_type == "revisit"} == {(5, 3), (None, 3)}
+    small = warc.archive(pages.withColumn("chunk", F.lit(1)).withColumn("row_key", F.lit("x")), root + "s", chunk=1000)  # many chunks over batches
+    again = warc.read_archives(small, root + "s").collect()
+    key = lambda r: (str(r.record_id), r.payload_digest, r.payload_bytes, r.record_type, str(r.refers_to))
+    assert sorted({key(r) for r in again}) == sorted({key(r) for r in back})
+    assert {r.payload_digest for r in again} == {hashlib.sha256((t or "").encode()).hexdigest() for _, _, t in rows}
     none = warc.archive(pages.limit(0), root + "e")
     assert warc.read_archives(none, root + "e").count() == 0
 
 
+def test_repeated_rows_have_records_of_their_own(spark):
+    pages = spark.createDataFrame([(4, "u", "y" * 200)] * 2 + [(9, "u", "y" * 200)] * 2, "page_id long, url string, html string")
+    root = scratch(spark, "w")
+    runs = warc.archive(pages, root)
+    names, refers = [], []
+    for r in runs.collect():
+        with open(f"{root.removeprefix('file://')}/{r.file}", "rb") as f:
+            f.seek(r.start)
+            for h, pieces in warc._records(f, r.length):
+                list(pieces)
+                names.append(h["WARC-Record-ID"])
+                refers.append(h.get("WARC-Refers-To"))
+    assert len(set(names)) == 4 and refers.count(None) == 2 and set(refers) - {None} < set(names)
+
+
+def test_no_exchange_carries_a_payload(spark):
+    pages = spark.createDataFrame([(4, "u", "y" * 200)], "page_id long, url string, html string")
+    rows = pages.selectExpr("page_id as record_id", "url", "encode(html, 'UTF-8') as payload")
+    cut = warc.chunk_rows(rows, F.col("payload"), ["record_id"])._jdf.queryExecution().executedPlan().toString()
+    told = warc.typed(warc.record_table(rows, scratch(spark, "c"), F.col("payload")))._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in cut and "payload_digest" in told
+    assert not any(w in told for w in ("payload#", "chunk#", "html"))
+
+
 def test_pipeline_stages(spark):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     kept = docs
