@@ -22,6 +22,8 @@ def auc(rows):
 def test_held_out_scores(spark, query, label, least):
     labels = spark.read.parquet(f"{SF}/labels.parquet").selectExpr("doc_id", f"{label} as y")
     rows = query(spark, SF).join(labels, "doc_id").where("held_out").collect()
+    if label == "toxic":
+        assert np.mean([r.predicted == r.y for r in rows]) > 0.93
     assert auc(rows) > least and all(0 <= r.score <= 1 and r.predicted == int(r.score >= 0.3) for r in rows)
 
 
@@ -45,17 +47,46 @@ def test_additive_model_learns_an_interaction():
     assert ((m.margins(x) > 0) == y).mean() > 0.9 and (1, 0) in m.pairs
 
 
+def _toxicity_model(least=3.0):
+    ordinary = [b"the cat sat on the mat".split(), b"a dog and the cat ran".split(), b"you sat down".split()] * 4
+    toxic = [b"you are a fool".split(), b"shut up you fool".split(), b"the fool shut up".split()] * 3
+    pairs, corpus = {}, {}
+    for c, texts in enumerate((ordinary, toxic)):
+        for words in texts:
+            for u, v in zip([toxicity.START, *words[:-1]], words):
+                pairs.setdefault((u, v), [0, 0])[c] += 1
+                corpus[v] = corpus.get(v, 0) + 2
+    corpus[b"elsewhere"] = 5  # only in documents without labels
+    words = {w: [sum(n[c] for (_, v), n in pairs.items() if v == w) for c in (0, 1)] + [sum(v == w for _, v in pairs), corpus[w]] for w in corpus}
+    before = {u: [sum(n[c] for (x, _), n in pairs.items() if x == u) for c in (0, 1)] for u, _ in pairs}
+    tokens = tuple(sum(n[c] for n in pairs.values()) for c in (0, 1))
+    totals = toxicity.Totals(tokens, len(pairs), len({v for _, v in pairs}), sum(corpus.values()), len(corpus))
+    m = toxicity.ToxicityModel({w: tuple(x) for w, x in words.items()}, {k: tuple(x) for k, x in pairs.items()}, before, totals, least)
+    m.common = {w: tuple(x[2:]) for w, x in words.items()}  # all words, not only those that a score needs
+    return m, corpus
+
+
 def test_kneser_ney_sums_to_one():
-    words = [b"abc", b"abd", b"bad", b"cab"]
-    m = toxicity.ToxicityModel(words, np.array([[5, 1], [2, 0], [0, 3], [1, 1]]))
-    for context in (b"\x00\x00\x00\x00\x02", b"\x00\x00\x00\x02a", b"\x00\x00\x02ab", b"zzzzz"):
-        key = np.array([int.from_bytes(context + bytes([b]), "big") for b in range(256)], np.uint64)
-        p = np.full(256, 1 / 256)
-        for k, level in zip(range(1, toxicity.ORDER), reversed(m.lower), strict=True):
-            p = level.mix(key & np.uint64((1 << 8 * k) - 1), p)
+    m, corpus = _toxicity_model()
+    assert m.own[1] and m.own_pairs[0] and m.own_pairs[1]
+    for u in (toxicity.START, b"the", b"you", b"shut", b"fool", b"never"):
         for c in (0, 1):
-            assert abs(m.top[c].mix(key, p).sum() - 1) < 1e-9
-    assert m.log_ratio([b"bad"])[0] > 0 > m.log_ratio([b"abd"])[0]
+            assert abs(sum(m.probability(c, u, v) for v in [*corpus, b"unknown word"]) - 1) < 1e-12
+    # the word before matters, rare expressions are smoothed into what both share, and what isn't needed cancels
+    assert m.log_ratio(b"the", b"fool") > 1 and m.log_ratio(b"the", b"cat") < 0
+    for u, v in ((b"never", b"elsewhere"), (b"you", b"down"), (b"a", b"dog")):
+        if v not in m.marked:
+            assert abs(m.log_ratio(u, v) - np.log(m.probability(1, u, v) / m.probability(0, u, v))) < 1e-12
+
+
+def test_evidence_is_the_difference_of_normalised_log_likelihoods():
+    m, _ = _toxicity_model()
+    for text in (b"You fool, shut up!", b"the cat sat on elsewhere", b"x", b""):
+        words = toxicity.words_of(text)
+        logs = [sum(np.log(m.probability(c, u, v)) for u, v in zip([toxicity.START, *words[:-1]], words)) for c in (0, 1)]
+        assert abs(m.evidence([text])[0] - ((logs[1] - logs[0]) / len(words) if words else 0)) < 1e-9
+    long = b"the cat sat on the mat " * 50_000 + b"you fool"
+    assert m.evidence([long])[0] < m.evidence([b"you fool"])[0]
 
 
 def test_warc_round_trip_of_chunks(spark):
