@@ -6,38 +6,65 @@ row gives a lower bound (its unread lists can't fall below their last entries) a
 can't rise above the reading position). Rows whose upper bound is under the k-th lower bound are outsiders;
 reading stops when few others are left, and these are scored in full. Shards' winners are merged.
 
-Defined results: vectors as in vectors.clean; fewer candidates than k give all; a component of 2**52 or
-more can't be held in a score of 64 bits, such vectors take no part; an empty table gives no rows.
+The lists of a shard are made once and written to the shared folder; blocks of queries are sent to them.
+Vectors whose scaled components are too wide for sums in 64 bits (2**25 or more; less above 8192 components)
+are scored beside the lists, in whole numbers of any size, and so are queries with one.
+
+Defined results: vectors as in vectors.clean, each of them takes part; scores that a 64-bit number can't hold
+are its nearest end (and scaled components beyond a double's range the largest of that); equal scores go to the smaller id; fewer candidates than k give all; vectors of any
+length, those of fewer components as if filled up with zeros; an empty table gives no rows; repeated ids
+count once; other columns are not read, whatever their names.
 """
 
 from __future__ import annotations
 
+import io
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from ._shared import table, written
-from .vectors import clean
+from ._shared import PublishedFile, discard, filesystem, remove, scratch, table, written
+from .vectors import clean, matrix
 
 SCALE, K = 1024, 10
 #: Rows of a shard and queries of a block at most (about), rows that a shard has at least to be cut.
 SHARD, BLOCK, LEAST = 16384, 2048, 2048
 #: Depths, as parts of a list, at which reading pauses to compare bounds.
 STRETCHES = (1 / 64, 1 / 16, 1 / 4, 1 / 2, 5 / 8, 3 / 4, 7 / 8, 1)
+_MOST = (1 << 63) - 1
+
+
+def wide_from(width: int) -> float:
+    """Scaled components from here on are summed in whole numbers of any size."""
+    return min(float(1 << 25), (2.0**62 / max(1, width)) ** 0.5)
 
 
 class Shard:
-    def __init__(self, ids: np.ndarray, rows: np.ndarray):
-        order = np.argsort(ids)
-        self.ids, self.rows = ids[order], rows[order]
-        by_value = np.argsort(self.rows, axis=0, kind="stable")
-        self.order = np.ascontiguousarray(by_value.T.astype(np.int32))
-        self.values = np.ascontiguousarray(np.take_along_axis(self.rows, by_value, 0).T.astype(np.float64))
-        self.place = np.empty_like(self.order)
-        self.peak = np.abs(self.rows).max(0, initial=0).astype(np.float64)
-        np.put_along_axis(self.place, self.order, np.arange(len(ids), dtype=np.int32)[None, :].repeat(len(self.order), 0), 1)
+    """Rows of whole numbers that aren't wide, and their lists."""
+
+    def __init__(self, ids: np.ndarray, rows: np.ndarray, order: np.ndarray | None = None):
+        if order is None:
+            by_id = np.argsort(ids)
+            ids, rows = ids[by_id], rows[by_id]
+            order = np.ascontiguousarray(np.argsort(rows, axis=0, kind="stable").T.astype(np.int32))
+        self.ids, self.rows, self.order = ids, rows, order
+        self.values = np.take_along_axis(rows.T, order, 1).astype(np.float64)
+        self.place = np.empty_like(order)
+        self.peak = np.abs(rows).max(0, initial=0).astype(np.float64)
+        np.put_along_axis(self.place, order, np.arange(len(ids), dtype=np.int32)[None, :].repeat(len(order), 0), 1)
+
+    def dump(self) -> bytes:
+        out = io.BytesIO()
+        np.savez(out, ids=self.ids, rows=self.rows.astype(np.int32), order=self.order)
+        return out.getvalue()
+
+    @classmethod
+    def load(cls, data: bytes) -> Shard:
+        held = np.load(io.BytesIO(data))
+        return cls(held["ids"], held["rows"].astype(np.int64), held["order"])
 
     def top(self, q: np.ndarray, own: int, k: int) -> tuple[np.ndarray, np.ndarray, int]:
         """(ids, scores) of the k best rows but `own`, best first, and how many list entries were read."""
@@ -45,7 +72,7 @@ class Shard:
         weight = [q[d].astype(np.float64)[:, None] for d in signs]
         edge = [self.values[signs[0], 0], self.values[signs[1], -1]] if n else [np.zeros(0)] * 2
         last = np.concatenate([w[:, 0] * e for w, e in zip(weight, edge, strict=True)])
-        slack = 1e-5 * float(np.abs(q).astype(np.float64) @ self.peak)  # bounds are summed in 32 bits
+        slack = (2 * len(q) + 8) * 2.0**-23 * float(np.abs(q).astype(np.float64) @ self.peak)  # bounds are sums of so many 32-bit terms
         known, active, read = np.zeros(n), np.flatnonzero(self.ids != own), 0
         for part in STRETCHES:
             to = n if part == 1 else int(n * part)
@@ -67,58 +94,96 @@ class Shard:
             if len(active) > k:
                 bar = np.partition(low, len(low) - k)[len(low) - k]
                 active = active[high >= bar - slack]
-        bound = int(np.abs(self.rows).max(initial=0)) * int(np.abs(q).max(initial=0)) * len(q)
-        if bound < 1 << 63:
-            exact = self.rows[active] @ q
-        else:  # whole numbers of any size; one that a long can't hold is an error
-            exact = np.array([sum(int(x) * int(y) for x, y in zip(r, q, strict=True)) for r in self.rows[active]], object).astype(np.int64)
+        exact = self.rows[active] @ q
         best = np.lexsort((self.ids[active], -exact))[:k]
         return self.ids[active[best]], exact[best], read * sum(map(len, signs))
 
 
-def _matrix(column, width: int | None = None) -> np.ndarray:
-    lists = column.to_pylist()
-    width = max(map(len, lists), default=0) if width is None else width
-    return np.array([x + [0] * (width - len(x)) for x in lists], np.int64).reshape(len(lists), width)
+def scaled(column, width: int, scale: int = SCALE) -> np.ndarray:
+    """floor(scale * x) of a column of vectors, in double precision (exact for powers of two)."""
+    with np.errstate(over="ignore"):
+        return np.clip(np.floor(matrix(column, width) * scale), -np.finfo(float).max, np.finfo(float).max)
+
+
+def exact_scores(rows: np.ndarray, q: np.ndarray) -> np.ndarray:
+    """Inner products of whole numbers in doubles, of any size, held to 64 bits."""
+    ask = [int(x) for x in q]
+    return np.array([max(-_MOST - 1, min(_MOST, sum(int(x) * y for x, y in zip(r, ask, strict=True) if y and x))) for r in rows.tolist()], np.int64)
+
+
+_FOUND = "query_id long, vec_id long, score long"
+
+
+def shard_lists(vectors: DataFrame, root: str, shards: int, width: int) -> DataFrame:
+    """Deal vectors (vec_id, v) into shards by a hash of their ids and write each one's lists under root:
+    s, file; the rows that are too wide for lists are kept in a file of their own beside it."""
+
+    def run(t: pa.Table) -> pa.Table:
+        s, ids, rows = t.column("s")[0].as_py(), t.column("vec_id").to_numpy(), scaled(t.column("v"), width)
+        wide = (np.abs(rows) >= wide_from(width)).any(1)
+        name = f"shard-{s:06d}.npz"
+        for part, data in ((name, Shard(ids[~wide], rows[~wide].astype(np.int64)).dump()), (f"wide-{name}", _dump(ids[wide], rows[wide]))):
+            out = PublishedFile(root, part)
+            out.write(data)
+            out.close()
+        return pa.table({"s": pa.array([s], pa.int32()), "file": [name]})
+
+    dealt = vectors.select("vec_id", "v", F.pmod(F.xxhash64("vec_id"), F.lit(shards)).cast("int").alias("s"))
+    return written(dealt.groupBy("s").applyInArrow(run, "s int, file string"), "shards")
+
+
+def _dump(ids: np.ndarray, rows: np.ndarray) -> bytes:
+    out = io.BytesIO()
+    np.savez(out, ids=ids, rows=rows)
+    return out.getvalue()
+
+
+def _read(root: str, name: str) -> bytes:
+    fs, base = filesystem(root)
+    with fs.open_input_file(f"{base}/{name}") as f:
+        return f.read()
 
 
 def top_k(vectors: DataFrame, queries: DataFrame, k: int = K, shard: int = SHARD, block: int = BLOCK) -> DataFrame:
-    """query_id, rank, vec_id, score. vectors, queries: vec_id long, q array<long>; a query never finds its
-    own id. Candidates are dealt into shards by a hash of their ids, queries into blocks, and each block
-    meets each shard once."""
+    """query_id, rank, vec_id, score. vectors, queries: vec_id long, v array<double>; a query never finds its
+    own id. The lists of each shard are written once; queries are dealt into blocks by a hash of their ids,
+    and each block is sent to each shard."""
     spark = vectors.sparkSession
-    n, m = vectors.count(), queries.count()
+    n, m, width = vectors.count(), queries.count(), vectors.agg(F.max(F.size("v"))).first()[0] or 0
     shards = max(1, -(-n // shard), min(2 * spark.sparkContext.defaultParallelism, n // LEAST))
     blocks = max(1, -(-m // block))
-    every = lambda count: F.explode(F.sequence(F.lit(0), F.lit(count - 1)))
-    deal = lambda count: F.pmod(F.xxhash64("vec_id"), F.lit(count)).cast("int")
-    left = vectors.select("vec_id", "q", deal(shards).alias("s"), every(blocks).alias("b"))
-    right = queries.select("vec_id", "q", deal(blocks).alias("b"), every(shards).alias("s"))
-
-    def run(candidates: pa.Table, asked: pa.Table) -> pa.Table:
+    root = scratch(spark, "topk")
+    lists = shard_lists(vectors, root, shards, width)
+    right = queries.select("vec_id", "v", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int").alias("b"), F.explode(F.sequence(F.lit(0), F.lit(shards - 1))).alias("s"))
+    right = right.where(F.lit(n > 0)).join(F.broadcast(lists), "s")  # a row a shard
+
+    def run(asked: pa.Table) -> pa.Table:
+        name = asked.column("file")[0].as_py()
+        own = Shard.load(_read(root, name))
+        held = np.load(io.BytesIO(_read(root, f"wide-{name}")))
+        wide_ids, wide = held["ids"], held["rows"]
         out: list[tuple] = []
-        if len(candidates) and len(asked):
-            width = max(max(map(len, t.column("q").to_pylist())) for t in (candidates, asked))
-            own = Shard(candidates.column("vec_id").to_numpy(), _matrix(candidates.column("q"), width))
-            for qid, q in zip(asked.column("vec_id").to_pylist(), _matrix(asked.column("q"), width), strict=True):
-                ids, scores, _ = own.top(q, qid, k)
-                out += zip([qid] * len(ids), ids.tolist(), scores.tolist(), strict=True)
+        for qid, q in zip(asked.column("vec_id").to_pylist(), scaled(asked.column("v"), width), strict=True):
+            if (np.abs(q) >= wide_from(width)).any():
+                ids, scores = own.ids, exact_scores(own.rows, q)
+            else:
+                ids, scores, _ = own.top(q.astype(np.int64), qid, k)
+            ids, scores = np.concatenate([ids, wide_ids]), np.concatenate([scores, exact_scores(wide, q)])
+            ids, scores = ids[ids != qid], scores[ids != qid]
+            best = np.lexsort((ids, -np.maximum(scores, -_MOST)))[:k]
+            out += zip([qid] * len(best), ids[best].tolist(), scores[best].tolist(), strict=True)
         return pa.table({c: pa.array([r[i] for r in out], pa.int64()) for i, c in enumerate(("query_id", "vec_id", "score"))})
 
-    found = left.groupBy("s", "b").cogroup(right.groupBy("s", "b")).applyInArrow(run, "query_id long, vec_id long, score long")
+    found = written(right.groupBy("s", "b").applyInArrow(run, _FOUND), "topk-found")
+    discard(lists)
+    remove(spark, root)
     best = W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 
-def quantised(vectors: DataFrame, scale: int = SCALE) -> DataFrame:
-    own = clean(vectors)
-    fits = own.where(~F.exists("v", lambda x: F.abs(x) >= float(1 << 52)))
-    return fits.select("vec_id", F.transform("v", lambda x: F.floor(F.lit(float(scale)) * x)).alias("q"))
-
-
 def op1_exact_topk(spark, sf_dir: str) -> DataFrame:
     """The 10 best of every hundredth vector among all."""
-    rows = written(quantised(table(spark, sf_dir, "embeddings")), "quantised")
+    rows = written(clean(table(spark, sf_dir, "embeddings")), "vectors")
     return top_k(rows, rows.where(F.col("vec_id") % 100 == 0))
 
 
