@@ -1,27 +1,38 @@
-"""Headline timings: one JSON line. BENCH_SF_DIR (default /root/testdata/sf0.1), BENCH_CPUS (default 8)."""
+"""Headline timings: one JSON line. BENCH_SF_DIR (default /root/testdata/sf0.1), BENCH_CPUS (default 8).
+
+Every field of the experiments at its size is built and stored once; then single value queries by runs, cell
+index and full scan: seconds to find the candidates, and with the exact areas; rows that the scans gave out;
+and pages of 4 KB (the tree's and the cells', each counted once a query) over all seven interval lengths.
+"""
 
 import json
 import os
+import shutil
 import sys
 import time
+from itertools import pairwise
 
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 
+import numpy as np  # noqa: E402
 from pyspark.sql import SparkSession  # noqa: E402
 from pyspark.sql import functions as F  # noqa: E402
 
-from fieldindex.operators import mesh, order, query, subfields  # noqa: E402
-from fieldindex.plans import catalogue, workload  # noqa: E402
-from fieldindex.sources import fields  # noqa: E402
-from fieldindex.sources.tables import written  # noqa: E402
+from fieldindex import model  # noqa: E402
+from fieldindex.functions import curves  # noqa: E402
+from fieldindex.operators import mesh, query  # noqa: E402
+from fieldindex.plans import measures, workload  # noqa: E402
+from fieldindex.sources import fields, storage  # noqa: E402
+from fieldindex.sources.tables import shared_root, written  # noqa: E402
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
-FRACTAL_BITS = int(os.environ.get("BENCH_FRACTAL_BITS", "8"))
-
-
+FRACTAL_BITS = int(os.environ.get("BENCH_FRACTAL_BITS", "10"))
+METHODS, TIMED, CELLS_A_PAGE = ("curve_runs", "cell_index", "full_scan"), (0, 100), 64
+#: Single queries timed a point (the first warms up), queries counted in pages a point.
+TIMES, PAGED = int(os.environ.get("BENCH_TIMES", "3")), int(os.environ.get("BENCH_PAGED", "10"))
 #: Seconds after which no further part is started; parts left out are named in "not_run".
-BUDGET, BEGAN, NOT_RUN = float(os.environ.get("BENCH_SECONDS", "210")), time.perf_counter(), []
+BUDGET, BEGAN, NOT_RUN = float(os.environ.get("BENCH_SECONDS", "600")), time.perf_counter(), []
 
 
 def late(part: str) -> bool:
@@ -37,28 +48,65 @@ def timed(make) -> float:
     return time.perf_counter() - began
 
 
-def field_bench(spark, name, cells, bits, seconds, detail, n=200, steps=(0, 100), pages_at=()):
-    """Build runs and both trees once; then n queries a step by each method, as a batch; pages touched by 20 of the first step."""
+def pages(field: storage.Field, method: str, lo: int, hi: int) -> int:
+    """M4, buffered: nodes visited and distinct pages of the cells that the tree points to."""
+    if method == "full_scan":
+        return -(-field.size // CELLS_A_PAGE)
+    tree = field.tree(method)
+    first, last = tree.search(lo, hi)
+    hit = np.unique(np.concatenate([np.arange(a, b + 1) for a, b in pairwise_pages(first, last)])) if len(first) else first
+    return len(hit) + sum(tree.leaves(lo, hi)[2])
+
+
+def pairwise_pages(first: np.ndarray, last: np.ndarray):
+    """Ranges of pages that ranges of ranks touch, overlapping ones made one."""
+    order = np.argsort(first, kind="stable")
+    a, z = first[order] // CELLS_A_PAGE, np.maximum.accumulate(last[order] // CELLS_A_PAGE)
+    cut = np.flatnonzero(a[1:] > z[:-1]) + 1
+    ends = [0, *cut.tolist(), len(a)]
+    return [(int(a[i]), int(z[j - 1])) for i, j in pairwise(ends)]
+
+
+def field_bench(spark, name, cells, bits, seconds, detail):
     if late(name):
         return
-    began = time.perf_counter()
-    named = written(subfields.curve_runs(written(order.along_curve(cells, bits), "ranked")), "named")
-    runs = written(subfields.summarise(named), "runs")
-    trees = query.run_tree(runs), query.cell_tree(named)
-    seconds[f"{name}_build"] = time.perf_counter() - began
-    total = named.count()
-    detail[name] = {"cells": total, "runs": runs.count()}
-    bounds = catalogue.bounds(named)
-    for pm in steps:
-        q = workload.value_queries(spark, *bounds, pm, n)
-        for method, go in (("curve_runs", lambda: query.by_runs(named, runs, q, tree=trees[0])), ("cell_index", lambda: query.by_cells(named, q, tree=trees[1])), ("full_scan", lambda: query.full_scan(named, q))):
-            if not late(f"{name}_{method}_q{pm}"):
-                seconds[f"{name}_{method}_q{pm}"] = timed(lambda g=go: query.estimate(g()))
-        if pm not in pages_at or late(f"{name}_pages"):
+    path = f"{shared_root(spark)}/bench-{name}"
+    meter, cells = measures.Meter(spark), written(cells, "cells")
+    lo, hi = cells.agg(F.min("w_min"), F.max("w_max")).first()
+    storage.write_field(cells, path, model.FieldMeta(bits, lo, hi), page_rows=256, cell_tree=True)
+    seconds[f"{name}_build"], shuffled = meter.read()
+    field = storage.read_field(spark, path)
+    told = detail[name] = {"cells": field.size, "runs": int(field.runs.count()), "shuffled_mb": round(shuffled / 1e6, 1), "points": {}}
+    for m in METHODS[:2]:
+        field.tree(m)  # loaded once
+    told["floor_s"] = round(measures.time_queries(lambda _: field.value_query(hi + 1, hi + 1), [0] * TIMES), 3)  # a query that reads nothing
+    for pm in workload.SWEEP:
+        asked = [(r.lo, r.hi) for r in workload.value_queries(spark, lo, hi, pm, PAGED).orderBy("qid").collect()]
+        point = told["points"][pm] = {m: {"pages": round(float(np.mean([pages(field, m, *q) for q in asked])), 1)} for m in METHODS}
+        if pm not in TIMED:
             continue
-        few = workload.value_queries(spark, *bounds, pm, 20)
-        pages = {r.method: r.p for r in catalogue.page_table(spark, named, runs, few).groupBy("method").agg(F.avg("pages").alias("p")).collect()}
-        detail[name][f"pages_q{pm}"] = {k: round(v, 1) for k, v in sorted(pages.items())}
+        for m in METHODS:
+            if late(f"{name}_{m}_q{pm}"):
+                continue
+            few, own = asked[1:1 + TIMES], point[m]  # the generator's first place is nearly the least value
+            own["find_s"] = round(measures.time_queries(lambda q, m=m: field.candidates(*q, m).select("cell_id", "verts"), few), 3)
+            own["total_s"] = round(measures.time_queries(lambda q, m=m: field.value_query(*q, m), few), 3)
+            read = [measures.scans(field.candidates(*q, m).select("cell_id")) for q in few]
+            own["rows_read"], own["candidates"] = (round(float(np.mean(x)), 1) for x in ([r[1] for r in read], [len(r[0]) for r in read]))
+            seconds[f"{name}_{m}_q{pm}"] = own["total_s"]
+    for pm, point in told["points"].items():
+        for m in METHODS[:2]:
+            own, scan = point[m], point["full_scan"]
+            own["x_pages"] = round(scan["pages"] / max(1.0, own["pages"]), 2)
+            for k in ("find_s", "total_s", "rows_read"):
+                if k in own and k in scan:
+                    own[f"x_{k.removesuffix('_s')}"] = round(scan[k] / max(own[k], 1e-9), 2)
+            if "total_s" in own and "total_s" in scan:
+                own["x_above_floor"] = round((scan["total_s"] - told["floor_s"]) / max(own["total_s"] - told["floor_s"], 1e-3), 2)
+    factors = [p["curve_runs"]["x_pages"] for p in told["points"].values()]
+    told["spread_pages"] = {m: round(max(f) / min(f), 2) for m in METHODS[:2] for f in [[p[m]["x_pages"] for p in told["points"].values()]]}
+    told["range_pages"] = [min(factors), max(factors)]
+    shutil.rmtree(path.removeprefix("file://"), ignore_errors=True)
 
 
 def main():
@@ -68,10 +116,23 @@ def main():
     )
     spark.sparkContext.setLogLevel("ERROR")
     seconds, detail = {}, {}
-    field_bench(spark, "terrain", mesh.grid_cells(fields.ship_terrain(spark, SF_DIR, 8)), 8, seconds, detail, pages_at=(0,))
-    for h in (0.1, 0.9):
-        field_bench(spark, f"fractal_h0{int(h * 10)}", mesh.grid_cells(fields.fractal(spark, FRACTAL_BITS, h)), FRACTAL_BITS, seconds, detail)
-    field_bench(spark, "monotone", mesh.grid_cells(fields.plane(spark, (1 << FRACTAL_BITS) + 1)), FRACTAL_BITS, seconds, detail)
+    grid = lambda v: mesh.grid_cells(v)
+    tin = written(fields.event_tin(spark, SF_DIR, 68), "tin")
+    side = lambda c: curves.quantise(F.col(c), 0, 3 * 65536 - 1, 12)
+    plans = [("terrain", lambda: grid(fields.upsampled(fields.ship_terrain(spark, SF_DIR, 8))), 9)]
+    plans += [("tin", lambda: tin.withColumn("ix", side("ix")).withColumn("iy", side("iy")), 12)]
+    plans += [(f"fractal_h0{int(h * 10)}", lambda h=h: grid(fields.from_array(spark, fields.fractal_array(FRACTAL_BITS, h))), FRACTAL_BITS) for h in (0.9, 0.1, 0.6, 0.3)]
+    plans += [("monotone", lambda: grid(fields.plane(spark, (1 << (FRACTAL_BITS - 1)) + 1)), FRACTAL_BITS - 1)]
+    for name, make, bits in plans:
+        field_bench(spark, name, make(), bits, seconds, detail)
+    if not late("batch"):  # 200 queries at once on the last field that is small enough to scan for each
+        cells = written(grid(fields.plane(spark, 129)), "cells")
+        path = f"{shared_root(spark)}/bench-batch"
+        storage.write_field(cells, path, model.FieldMeta(7, 0, 256))
+        field = storage.read_field(spark, path)
+        q = written(workload.value_queries(spark, 0, 256, 10, 200), "queries")
+        seconds["batch_curve_runs"] = timed(lambda: query.estimate(field.batch(q)))
+        seconds["batch_full_scan"] = timed(lambda: query.estimate(query.full_scan(field.cells, q)))
     try:
         from fieldindex.llm import catalogue as llm
     except ImportError:

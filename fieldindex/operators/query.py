@@ -15,7 +15,7 @@ from . import itree, rangejoin
 
 #: Rank ranges that a single query hands to a scan at most; hits of a single query that are collected; rows
 #: of a query table that is sent to all tasks; folders that a batch's scan is told to read.
-MOST_RANGES, MOST_HITS, MOST_QUERIES, MOST_FOLDERS = 32, 1 << 20, 100_000, 4096
+MOST_RANGES, MOST_HITS, MOST_QUERIES, MOST_FOLDERS = 16, 1 << 20, 100_000, 4096
 #: Ranks of a run that meet their hits in one task.
 PART_BITS = 16
 METHODS = ("curve_runs", "cell_index", "full_scan", "value_bins", "zone_map")

@@ -108,6 +108,49 @@ def plane(spark: SparkSession, n: int) -> DataFrame:
     return v.select((F.col("id") % n).alias("x"), div(F.col("id"), n).alias("y")).withColumn("w", F.col("x") + F.col("y"))
 
 
+def upsampled(vertices: DataFrame) -> DataFrame:
+    """A lattice of twice the density: points between neighbours take their mean (whole division)."""
+    to = F.array(*[F.struct((F.col("x") * 2 + dx).alias("tx"), (F.col("y") * 2 + dy).alias("ty"), F.lit((2 - abs(dx)) * (2 - abs(dy))).alias("share")) for dx in (-1, 0, 1) for dy in (-1, 0, 1)])
+    x0, x1, y0, y1 = vertices.agg(F.min("x"), F.max("x"), F.min("y"), F.max("y")).first()
+    near = vertices.select("w", F.inline(to)).where(F.col("tx").between(2 * (x0 or 0), 2 * (x1 or 0)) & F.col("ty").between(2 * (y0 or 0), 2 * (y1 or 0)))
+    return near.groupBy(F.col("tx").alias("x"), F.col("ty").alias("y")).agg(div(F.sum(F.col("w") * F.col("share")), F.sum("share")).alias("w"))
+
+
+def fractal_array(k: int, roughness: float, seed: int = 1):
+    """The rule of fractal() on an array of the driver, with noise from a seeded generator, for fields that
+    fit there: (2**k + 1)**2 whole heights."""
+    import numpy as np
+
+    side, rng = (1 << k) + 1, np.random.default_rng(seed)
+    h = np.zeros((side, side), np.int64)
+    h[::side - 1, ::side - 1] = BASE + rng.integers(-1000, 1001, (2, 2)) * 1000
+    amp, step, ratio = 10**6, side - 1, round(10**6 * 2**-roughness)
+    noise = lambda shape: (rng.integers(0, 2001, shape) * amp) // 1000 - amp
+    while step > 1:
+        half = step // 2
+        corners = h[::step, ::step]
+        mid = (corners[:-1, :-1] + corners[1:, :-1] + corners[:-1, 1:] + corners[1:, 1:]) // 4
+        h[half::step, half::step] = mid + noise(mid.shape)
+        known = np.zeros((side, side), bool)
+        known[::step, ::step] = known[half::step, half::step] = True
+        grid, seen = (np.pad(np.where(a, b, 0)[::half, ::half], 1) for a, b in ((known, h), (known, known)))
+        total, count = (g[:-2, 1:-1] + g[2:, 1:-1] + g[1:-1, :-2] + g[1:-1, 2:] for g in (grid, seen.astype(np.int64)))
+        fresh = ~seen[1:-1, 1:-1].astype(bool)
+        coarse = h[::half, ::half]
+        coarse[fresh] = total[fresh] // count[fresh] + noise(int(fresh.sum()))
+        amp, step = amp * ratio // 10**6, half
+    return h
+
+
+def from_array(spark: SparkSession, heights) -> DataFrame:
+    """Vertices of an array of heights."""
+    import numpy as np
+    import pyarrow as pa
+
+    x, y = np.indices(heights.shape)
+    return spark.createDataFrame(pa.table({"x": x.ravel(), "y": y.ravel(), "w": heights.ravel()}))
+
+
 def order_noise(spark: SparkSession, folder: str) -> DataFrame:
     """v (0..n-1), u (-1000..1000): orders' prices as noise."""
     o = table(spark, folder, "orders").select(F.col("o_orderkey").cast("long").alias("v"), cents("o_totalprice").alias("c"))
