@@ -10,6 +10,7 @@ import os
 import shutil
 import sys
 import time
+import uuid
 from itertools import pairwise
 
 sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
@@ -70,7 +71,7 @@ def pairwise_pages(first: np.ndarray, last: np.ndarray):
 def field_bench(spark, name, cells, bits, seconds, detail):
     if late(name):
         return
-    path = f"{shared_root(spark)}/bench-{name}"
+    path = f"{shared_root(spark)}/bench-{name}-{uuid.uuid4().hex}"
     meter, cells = measures.Meter(spark), written(cells, "cells")
     lo, hi = cells.agg(F.min("w_min"), F.max("w_max")).first()
     storage.write_field(cells, path, model.FieldMeta(bits, lo, hi), page_rows=256, cell_tree=True)
@@ -127,12 +128,13 @@ def main():
         field_bench(spark, name, make(), bits, seconds, detail)
     if not late("batch"):  # 200 queries at once on the last field that is small enough to scan for each
         cells = written(grid(fields.plane(spark, 129)), "cells")
-        path = f"{shared_root(spark)}/bench-batch"
+        path = f"{shared_root(spark)}/bench-batch-{uuid.uuid4().hex}"
         storage.write_field(cells, path, model.FieldMeta(7, 0, 256))
         field = storage.read_field(spark, path)
         q = written(workload.value_queries(spark, 0, 256, 10, 200), "queries")
         seconds["batch_curve_runs"] = timed(lambda: query.estimate(field.batch(q)))
         seconds["batch_full_scan"] = timed(lambda: query.estimate(query.full_scan(field.cells, q)))
+        shutil.rmtree(path.removeprefix("file://"), ignore_errors=True)
     try:
         from fieldindex.llm import catalogue as llm
     except ImportError:
