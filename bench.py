@@ -33,7 +33,7 @@ METHODS, TIMED, CELLS_A_PAGE = ("curve_runs", "cell_index", "full_scan"), (0, 10
 #: Single queries timed a point (the first warms up), queries counted in pages a point.
 TIMES, PAGED = int(os.environ.get("BENCH_TIMES", "3")), int(os.environ.get("BENCH_PAGED", "10"))
 #: Seconds after which no further part is started; parts left out are named in "not_run".
-BUDGET, BEGAN, NOT_RUN = float(os.environ.get("BENCH_SECONDS", "600")), time.perf_counter(), []
+BUDGET, BEGAN, NOT_RUN = float(os.environ.get("BENCH_SECONDS", "480")), time.perf_counter(), []
 
 
 def late(part: str) -> bool:
@@ -120,10 +120,10 @@ def main():
     grid = lambda v: mesh.grid_cells(v)
     tin = written(fields.event_tin(spark, SF_DIR, 68), "tin")
     side = lambda c: curves.quantise(F.col(c), 0, 3 * 65536 - 1, 12)
-    plans = [("terrain", lambda: grid(fields.upsampled(fields.ship_terrain(spark, SF_DIR, 8))), 9)]
-    plans += [("tin", lambda: tin.withColumn("ix", side("ix")).withColumn("iy", side("iy")), 12)]
-    plans += [(f"fractal_h0{int(h * 10)}", lambda h=h: grid(fields.from_array(spark, fields.fractal_array(FRACTAL_BITS, h))), FRACTAL_BITS) for h in (0.9, 0.1, 0.6, 0.3)]
+    noisy = lambda h: (f"fractal_h0{int(h * 10)}", lambda: grid(fields.from_array(spark, fields.fractal_array(FRACTAL_BITS, h))), FRACTAL_BITS)
+    plans = [("terrain", lambda: grid(fields.upsampled(fields.ship_terrain(spark, SF_DIR, 8))), 9), noisy(0.9)]
     plans += [("monotone", lambda: grid(fields.plane(spark, (1 << (FRACTAL_BITS - 1)) + 1)), FRACTAL_BITS - 1)]
+    plans += [("tin", lambda: tin.withColumn("ix", side("ix")).withColumn("iy", side("iy")), 12), noisy(0.1), noisy(0.6), noisy(0.3)]
     for name, make, bits in plans:
         field_bench(spark, name, make(), bits, seconds, detail)
     if not late("batch"):  # 200 queries at once on the last field that is small enough to scan for each

@@ -19,6 +19,8 @@ def shared_root(spark: SparkSession) -> str:
     single machine) a temporary one."""
     root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         root = "file://" + tempfile.mkdtemp(prefix="fieldindex-")
         spark.sparkContext.setCheckpointDir(root)
     return root.rstrip("/")
