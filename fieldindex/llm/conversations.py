@@ -7,7 +7,8 @@ shorter place in another is such a prefix and goes. What remains is rendered.
 Defined results: turns are ordered by turn number, nulls first, then role and text; null roles and texts
 are told apart from empty ones when comparing and rendered as empty; rows without a conversation id are no
 conversation; equal conversations are kept once, under the smallest id, with their number; an empty table
-gives no rows.
+gives no rows; texts of any length are hashed and rendered whole; other columns are not read, whatever their
+names. Equality is that of two 64-bit hashes over all turns so far.
 """
 
 from __future__ import annotations

@@ -7,6 +7,8 @@ task's end fill each other's holes by further cuts, and the one window left is c
 lengths are powers of two, which need no padding.
 
 Defined results: a null or empty text is the end id alone; repeated documents are packed each on their own;
+equal fill levels are taken in the order of their sums and then by fill, and windows of one level in the order
+they were opened; texts of any length are cut over windows; other columns are not read, whatever their names;
 an empty table gives no pieces.
 """
 

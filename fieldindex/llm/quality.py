@@ -7,7 +7,8 @@ then get tables of two features the same way. A score is the logistic of the tab
 
 Learns from at most MOST labelled documents of each class; scores all. Defined results: a null or empty
 text has measures of zero and is scored like any other; with no labels of a class the score is the other
-class's share; repeated documents score alike.
+class's share; repeated documents score alike, so there are no ties; texts of any length are read whole; other columns
+are not read, whatever their names; an empty table gives no rows.
 """
 
 from __future__ import annotations

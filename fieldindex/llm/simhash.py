@@ -12,7 +12,9 @@ that is still too large is dealt as pairs of blocks, so that no task holds more
 emits a spanning forest of what it found, not the pairs. Components come from contracting the links.
 
 Defined results: null and empty texts and texts without words have the fingerprint zero, linked like any
-other; rows with a null id take no part; repeated rows are repeated; an empty table gives no rows.
+other; rows with a null id take no part; repeated rows are repeated; a bit that exactly half of the hashes set
+is 0; the smallest id names a component, so there are no ties; texts of any length are read whole; other
+columns are not read, whatever their names; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -229,8 +231,11 @@ def near_duplicates(docs: DataFrame, tau: int = TAU, bucket: int = BUCKET) -> Da
 def keep_first(docs: DataFrame) -> DataFrame:
     """The rows of docs, all columns, whose document is the first of its component; of rows repeated under
     one id all stay or all go. Rows with a null id stay."""
-    kept = near_duplicates(docs).where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias("_kept")).distinct()
-    firsts = docs.join(kept, docs.doc_id == F.col("_kept"), "left_semi")
+    name = "_kept"
+    while name in docs.columns:
+        name += "_"
+    kept = near_duplicates(docs).where(F.col("doc_id") == F.col("component_id")).select(F.col("doc_id").alias(name)).distinct()
+    firsts = docs.join(kept, docs.doc_id == F.col(name), "left_semi")
     return firsts.unionByName(docs.where(F.col("doc_id").isNull()))
 
 

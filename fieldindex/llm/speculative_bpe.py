@@ -6,7 +6,9 @@ bytes alone gives that pair again. Pairs are checked together on arrays, and onl
 are merged exactly. Texts are looked up by space-led words in a bounded per-process table.
 
 Defined results: a null or empty text has no ids and decodes to nothing; the text of a special token is
-that token, as in the library; bytes that are no UTF-8 after decoding become U+FFFD.
+that token, as in the library; bytes that are no UTF-8 after decoding become U+FFFD; equal merges are taken
+from the left, as in the library; repeated rows are repeated; texts of any length are encoded whole, a slice of
+rows at a time; other columns are not read, whatever their names; an empty table gives no rows.
 """
 
 from __future__ import annotations

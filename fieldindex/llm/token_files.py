@@ -7,7 +7,8 @@ Checksums cover a block's bytes and its ids. Documents are in ascending doc_id o
 tokens before each part are counted in the manifest, so a document's start is known from the files.
 
 Defined results: a null or empty text is the end id alone; repeated ids keep all their rows, in text
-order; null ids come first; an empty table gives no files.
+order, so that there are no ties; null ids come first; texts of any length are encoded whole; other columns
+are not read, whatever their names; an empty table gives no files.
 """
 
 from __future__ import annotations
