@@ -32,6 +32,8 @@ from .vectors import clean, matrix
 SCALE, K = 1024, 10
 #: Rows of a shard and queries of a block at most (about), rows that a shard has at least to be cut.
 SHARD, BLOCK, LEAST = 16384, 2048, 2048
+#: Parts that work is dealt into at most.
+TASKS = 20_000
 #: Depths, as parts of a list, at which reading pauses to compare bounds.
 STRETCHES = (1 / 64, 1 / 16, 1 / 4, 1 / 2, 5 / 8, 3 / 4, 7 / 8, 1)
 _MOST = (1 << 63) - 1
@@ -129,7 +131,7 @@ def shard_lists(vectors: DataFrame, root: str, shards: int, width: int) -> DataF
         return pa.table({"s": pa.array([s], pa.int32()), "file": [name]})
 
     dealt = vectors.select("vec_id", "v", F.pmod(F.xxhash64("vec_id"), F.lit(shards)).cast("int").alias("s"))
-    return written(dealt.groupBy("s").applyInArrow(run, "s int, file string"), "shards")
+    return written(dealt.repartition(min(TASKS, 4 * shards), "s").groupBy("s").applyInArrow(run, "s int, file string"), "shards")
 
 
 def _dump(ids: np.ndarray, rows: np.ndarray) -> bytes:
@@ -174,7 +176,8 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = K, shard: int = SHARD
             out += zip([qid] * len(best), ids[best].tolist(), scores[best].tolist(), strict=True)
         return pa.table({c: pa.array([r[i] for r in out], pa.int64()) for i, c in enumerate(("query_id", "vec_id", "score"))})
 
-    found = written(right.groupBy("s", "b").applyInArrow(run, _FOUND), "topk-found")
+    # each shard and block is a good deal of work on few rows: tasks are not to be put together by their bytes
+    found = written(right.repartition(min(TASKS, 4 * shards * blocks), "s", "b").groupBy("s", "b").applyInArrow(run, _FOUND), "topk-found")
     discard(lists)
     remove(spark, root)
     best = W.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
