@@ -7,6 +7,7 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -101,6 +102,22 @@ def slices(texts: list[bytes], budget: int = 1 << 21):
         yield start, len(texts)
 
 
+def text_slices(column: pa.Array, budget: int = 1 << 21):
+    """(first row, UTF-8 bytes of the rows) of slices of a string column that hold about `budget` bytes (one
+    row at least): a batch's texts are never copied all at once. After the last, memory that the Arrow pool
+    keeps for reuse goes back, as workers live on between stages."""
+    if len(column):
+        sizes = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False)
+        ends = np.cumsum(sizes, dtype=np.int64)
+        start = 0
+        while start < len(ends):
+            before = int(ends[start - 1]) if start else 0
+            stop = max(start + 1, int(np.searchsorted(ends, before + budget, side="right")))
+            yield start, byte_texts(column.slice(start, stop - start))
+            start = stop
+    pa.default_memory_pool().release_unused()
+
+
 def gather(flat: np.ndarray, starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     """flat[s:s+n] of all (s, n), one after the other."""
     total = int(lengths.sum())

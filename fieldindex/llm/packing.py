@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from ._shared import byte_texts, slices, table
+from ._shared import table, text_slices
 from .word_tokens import vocabulary_path, word_tokens
 
 WINDOW = 2048
@@ -136,10 +136,10 @@ def pack(docs: DataFrame, tokenizer: str | None = None, window: int = WINDOW) ->
 
         encoder = word_tokens(path)
         for b in batches:
-            ids, texts = b.column(0).to_pylist(), byte_texts(b.column(1))
-            for i, j in slices(texts):
-                flat, lengths = encoder.encode(texts[i:j])
-                for key, own in zip(ids[i:j], np.split(flat, np.cumsum(lengths)[:-1]), strict=True):
+            ids = b.column(0).to_pylist()
+            for i, texts in text_slices(b.column(1)):
+                flat, lengths = encoder.encode(texts)
+                for key, own in zip(ids[i:i + len(texts)], np.split(flat, np.cumsum(lengths)[:-1]), strict=True):
                     packer.add(key, own)
                 yield batch()
         packer.finish()

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ._labelled import labelled_sample, remainder
-from ._shared import byte_texts, discard, slices, table
+from ._shared import byte_texts, discard, table, text_slices
 from .toxicity import _kept
 
 MOST = {0: 6000, 1: 12000}
@@ -185,9 +185,8 @@ def score_quality(docs: DataFrame, model: AdditiveModel) -> DataFrame:
 
     def run(batches):
         for b in batches:
-            texts = byte_texts(b.column(1))
-            for i, j in slices(texts):
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, j - i), pa.array(sent.value.scores(texts[i:j]))], ["doc_id", "score"])
+            for i, texts in text_slices(b.column(1)):
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(i, len(texts)), pa.array(sent.value.scores(texts))], ["doc_id", "score"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, score double")
 

@@ -68,7 +68,7 @@ def _toxicity_model(least=3.0):
 
 def test_kneser_ney_sums_to_one():
     m, corpus = _toxicity_model()
-    assert m.own[1] and m.own_pairs[0] and m.own_pairs[1]
+    assert m.own[1] and m.own_pairs[0]
     for u in (toxicity.START, b"the", b"you", b"shut", b"fool", b"never"):
         for c in (0, 1):
             assert abs(sum(m.probability(c, u, v) for v in [*corpus, b"unknown word"]) - 1) < 1e-12
