@@ -17,7 +17,7 @@ from ._shared import GrowingRows, NumberedWords
 #: Vocabulary file within the folder of public tokenizers; id that ends a document.
 VOCABULARY, END_ID = "word_bpe_49k.json", 1
 #: Words kept in a process's table before it starts anew.
-MOST_WORDS = 800_000
+MOST_WORDS = 300_000
 END = b" end"
 
 
