@@ -17,7 +17,7 @@ from ._shared import GrowingRows, NumberedWords
 #: Vocabulary file within the folder of public tokenizers; id that ends a document.
 VOCABULARY, END_ID = "word_bpe_49k.json", 1
 #: Words kept in a process's table before it starts anew.
-MOST_WORDS = 300_000
+MOST_WORDS = 800_000
 END = b" end"
 
 
@@ -107,8 +107,9 @@ class WordTokens:
 _PROCESS: dict[str, WordTokens] = {}
 
 
-def word_tokens(path: str) -> WordTokens:
-    """This process's encoder; Python workers keep it from task to task."""
+def word_tokens(path: str, most: int = MOST_WORDS) -> WordTokens:
+    """This process's encoder; Python workers keep it from task to task, with the table size last asked for."""
     if path not in _PROCESS:
-        _PROCESS[path] = WordTokens(path)
+        _PROCESS[path] = WordTokens(path, most)
+    _PROCESS[path].most = most
     return _PROCESS[path]
