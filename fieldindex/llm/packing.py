@@ -22,13 +22,11 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
 from ._shared import table, text_slices
-from .word_tokens import vocabulary_path, word_tokens
+from .word_tokens import MOST_WORDS, vocabulary_path, word_tokens
 
 WINDOW = 2048
 #: A task numbers its sequences from its partition's number shifted by so many bits.
 PART_SHIFT = 36
-#: Words of the encoder's table: a smaller one than the token files', for the memory that the pipeline's other stages leave.
-WORDS = 300_000
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
@@ -119,7 +117,7 @@ class LevelPacker:
         return out
 
 
-def pack(docs: DataFrame, tokenizer: str | None = None, window: int = WINDOW) -> DataFrame:
+def pack(docs: DataFrame, tokenizer: str | None = None, window: int = WINDOW, words: int = MOST_WORDS) -> DataFrame:
     """Pieces of all documents (doc_id, text): where each lies in its document and in its sequence.
     One narrow stage: a task tokenises and packs its own documents."""
     path = tokenizer or vocabulary_path()
@@ -136,7 +134,7 @@ def pack(docs: DataFrame, tokenizer: str | None = None, window: int = WINDOW) ->
             ]
             return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], [c.split()[0] for c in PIECES.split(", ")])
 
-        encoder = word_tokens(path, WORDS)
+        encoder = word_tokens(path, words)
         for b in batches:
             ids = b.column(0).to_pylist()
             for i, texts in text_slices(b.column(1)):
