@@ -393,3 +393,12 @@ def test_triangle_files_and_updates(spark, tmp_path):
     seen = []
     stream.apply_updates(stream.once(stream.read_events(spark, f"file://{tmp_path}/e")), lambda batch, epoch: seen.append(batch.count()), f"file://{tmp_path}/c").awaitTermination()
     assert sum(seen) == 1
+
+
+def test_a_tiled_lattice_keeps_its_cells(spark):
+    v = spark.createDataFrame([(x, y, x * y) for x in range(-3, 4) for y in range(-2, 21)], "x long, y long, w long")
+    cells = mesh.grid_cells(v)
+    got = order.along_curve(cells, 2, x=F.col("ix") + 3, y=F.col("iy") + 2, tiled=True).orderBy("rank").collect()
+    keys = {(x, y): int(curves.hilbert_keys(np.array([[x, y]]), 2)[0]) for x in range(4) for y in range(4)}
+    want = sorted((keys[(x + 3) % 4, (y + 2) % 4], y * model.ROW + x) for x in range(-3, 3) for y in range(-2, 20))
+    assert [(r.hkey, r.cell_id) for r in got] == want and [r.rank for r in got] == list(range(132))
