@@ -10,7 +10,7 @@ from fieldindex import model
 from fieldindex.functions import curves, interp
 from fieldindex.functions.sql import register
 from fieldindex.operators import itree, mesh, order, query, rangejoin, regions, subfields
-from fieldindex.plans import measures, workload
+from fieldindex.plans import catalogue, measures, workload
 from fieldindex.sources import fields, storage, tables
 from fieldindex.streaming import stream
 
@@ -402,3 +402,8 @@ def test_a_tiled_lattice_keeps_its_cells(spark):
     keys = {(x, y): int(curves.hilbert_keys(np.array([[x, y]]), 2)[0]) for x in range(4) for y in range(4)}
     want = sorted((keys[(x + 3) % 4, (y + 2) % 4], y * model.ROW + x) for x in range(-3, 3) for y in range(-2, 20))
     assert [(r.hkey, r.cell_id) for r in got] == want and [r.rank for r in got] == list(range(132))
+
+
+def test_inverse_gives_back_a_tables_cells(spark):
+    rows = catalogue.QUERIES["hilbert_inverse"](spark, "/root/testdata/sf0.001").collect()
+    assert len(rows) == 3843 and all(r.cell_id == r.y * model.ROW + r.x for r in rows)
