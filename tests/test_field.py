@@ -407,3 +407,9 @@ def test_a_tiled_lattice_keeps_its_cells(spark):
 def test_inverse_gives_back_a_tables_cells(spark):
     rows = catalogue.QUERIES["hilbert_inverse"](spark, "/root/testdata/sf0.001").collect()
     assert len(rows) == 3843 and all(r.cell_id == r.y * model.ROW + r.x for r in rows)
+
+
+def test_worked_examples_rule_on_a_table(spark):
+    cells = catalogue.terrain_ranked(spark, "/root/testdata/sf0.001").orderBy("rank").collect()
+    got = [r.ptr_start for r in catalogue.QUERIES["runs_worked_example"](spark, "/root/testdata/sf0.001").orderBy("ptr_start").collect()]
+    assert got == plain_runs([r.w_min for r in cells], [r.w_max for r in cells], model.worked_example())

@@ -19,4 +19,4 @@ print("rows", e.queries()["runs_worked_example"](spark, "/root/testdata/sf0.001"
 def test_workers_get_the_package(tmp_path):
     env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
     got = subprocess.run([sys.executable, "-c", RUN], cwd=tmp_path, env=env, capture_output=True, text=True, timeout=120)
-    assert "rows 2" in got.stdout, got.stderr[-800:]
+    assert "rows 571" in got.stdout, got.stderr[-800:]
