@@ -6,7 +6,11 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ._shared import written
+from ._shared import discard, written
+
+
+#: Most rows of ids that are broadcast, about 70 bytes each.
+SENT = 5_000_000
 
 
 def remainder(modulus: int, column: str = "doc_id") -> Column:
@@ -39,6 +43,30 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, modulus: int
     return written(rows, "sample")
 
 
+def all_labelled(docs: DataFrame, labels: DataFrame, label: str, modulus: int, held_out: int) -> DataFrame:
+    """Written table text, label, fold (0..9), weight of all labelled rows that aren't held out, each text once
+    for a label: its weight is how many rows have it, its fold the least of theirs. Ids labelled twice count by
+    their largest label. Texts are told apart by their digests, so that no text is shuffled unless the ids are
+    too many for a broadcast, or rows of one id repeat a text."""
+    known = (
+        labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("label"))
+        .where(F.col("doc_id").isNotNull() & F.col(label).cast("int").isin(0, 1) & (remainder(modulus) != held_out))
+        .groupBy("doc_id").agg(F.max("label").alias("label"))
+        .withColumn("fold", F.pmod(F.floor(F.xxhash64("doc_id") / F.lit(1024)), F.lit(10)).cast("int"))
+    )
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
+    rows = texts.select("doc_id", F.unhex(F.sha2("text", 256)).alias("digest"), F.xxhash64("text").alias("h")).join(known, "doc_id")
+    each = rows.groupBy("digest", "label", "doc_id").agg(F.min("fold").alias("fold"), F.min("h").alias("h"), F.count("*").alias("n"))
+    once = written(each.groupBy("digest", "label").agg(F.min("fold").alias("fold"), F.sum("n").cast("double").alias("weight"), F.min(F.struct("doc_id", "h", "n")).alias("first"))
+                   .select("first.*", "label", "fold", "weight"), "texts-once")
+    sent = F.broadcast(once) if once.count() <= SENT else once
+    found = texts.join(sent, "doc_id").where(F.xxhash64("text") == F.col("h"))  # an id may stand at several texts
+    names = ["text", "label", "fold", "weight"]
+    out = written(found.where("n = 1").select(names).unionByName(found.where("n > 1").dropDuplicates(["doc_id", "text"]).select(names)), "labelled")
+    discard(once)
+    return out
+
+
 def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2, rounds: int = 50, weight: np.ndarray | None = None) -> np.ndarray:
     """Weights (the intercept last) of a ridge-penalised logistic fit by Newton's steps, of weighted rows."""
     n = np.ones(len(x)) if weight is None else weight
